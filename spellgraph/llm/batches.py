@@ -6,6 +6,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute  # noqa: F401
 
 #: Bytes of text that one vectorised step takes at a time (a single longer text is a step of its own).
 STEP_BYTES = 1 << 20
