@@ -15,6 +15,7 @@ from __future__ import annotations
 import os
 import struct
 import zlib
+from array import array
 
 import numpy as np
 import pyarrow as pa
@@ -28,8 +29,10 @@ BLOCK = 1024
 PERCENTILE = 90
 #: Ids after which a segment is closed (a longer document is a segment of its own).
 SEGMENT_IDS = 1 << 18
-#: Entries that a worker's table of known words holds before it starts anew.
-MOST_KNOWN = 700_000
+#: Words in each of the two generations that a worker's table of known words holds.
+MOST_KNOWN = 500_000
+#: Characters that may end a word and always make a pre-token of their own there.
+MARKS = ".,;:!?*%$&#|/()[]{}<>=+-_~^@\"\\"
 END_ID = 0
 _HEAD = struct.Struct("<IHBBH")
 
@@ -108,7 +111,9 @@ class WordEncoder:
     """Encodes texts with a byte-level BPE tokenizer, each distinct space-led word once.
 
     Such tokenizers never merge across the point before a space that a non-space character follows, so the ids of a text are
-    those of its pieces cut there. Words of letters, with a comma or full stop at most, go to the model directly.
+    those of its pieces cut there; likewise around a line feed between other characters, and before the marks that end a word.
+    Words of letters go to the model directly. Known words are kept in two generations of bounded size: a full one becomes the
+    older, from which words still in use are taken over.
     """
 
     def __init__(self, file: str):
@@ -119,29 +124,43 @@ class WordEncoder:
         self.tokenizer.encode_special_tokens = True
         self.model = self.tokenizer.model
         self.known: dict[str, bytes] = {}
+        self.older: dict[str, bytes] = {}
         printable = [*range(0x21, 0x7F), *range(0xA1, 0xAD), *range(0xAE, 0x100)]
         others = [b for b in range(256) if b not in printable]
         self.shown = {b: chr(b) for b in printable} | {b: chr(256 + k) for k, b in enumerate(others)}
-        self.marks = {m: self._model(m) for m in ".,"}
 
-    def _model(self, pre_token: str) -> bytes:
+    def _pre_token(self, pre_token: str) -> bytes:
         shown = pre_token.encode().decode("latin-1").translate(self.shown)
-        return np.array([t.id for t in self.model.tokenize(shown)], "<u4").tobytes()
+        return array("I", [t.id for t in self.model.tokenize(shown)]).tobytes()
 
-    def piece(self, piece: str) -> bytes:
-        word = piece[1:] if piece[:1] == " " else piece
-        if word.isalpha():
-            ids = self._model(piece)
-        elif word[-1:] in self.marks and word[:-1].isalpha():
-            ids = self._model(piece[:-1]) + self.marks[word[-1]]
-        else:
-            ids = np.array(self.tokenizer.encode(piece, add_special_tokens=False).ids, "<u4").tobytes()
+    def _keep(self, piece: str, ids: bytes) -> bytes:
         if len(piece) < 64:
             if len(self.known) >= MOST_KNOWN:
-                self.known.clear()
+                self.older, self.known = self.known, {}
             self.known[piece] = ids
         return ids
 
+    def piece(self, piece: str) -> bytes:
+        """Ids of a piece that isn't in the younger generation."""
+        if piece in self.older:
+            return self._keep(piece, self.older[piece])
+        word = piece[1:] if piece[:1] == " " else piece
+        if word.isalpha():
+            return self._keep(piece, self._pre_token(piece))
+        if "\n" in word:
+            lines = word.split("\n")
+            if all(x and not x[0].isspace() and not x[-1].isspace() for x in lines):
+                lines[0] = piece[: len(piece) - len(word)] + lines[0]
+                return self._line_feed().join([self.known.get(x) or self.piece(x) for x in lines])
+        core = piece.rstrip(MARKS)
+        if len(core) < len(piece) and core[-1:].isalpha() and core.lstrip(" ").isalpha():
+            tail = piece[len(core) :]
+            return (self.known.get(core) or self.piece(core)) + (self.known.get(tail) or self._keep(tail, self._pre_token(tail)))
+        return self._keep(piece, array("I", self.tokenizer.encode(piece, add_special_tokens=False).ids).tobytes())
+
+    def _line_feed(self) -> bytes:
+        return self.known.get("\n") or self._keep("\n", self._pre_token("\n"))
+
     def encode(self, text: str) -> bytes:
         """Little-endian 32-bit ids."""
         if not text:
