@@ -13,6 +13,7 @@ any file system.
 from __future__ import annotations
 
 import os
+import re
 import struct
 import zlib
 from array import array
@@ -25,15 +26,19 @@ from pyspark.sql import functions as F
 from spellgraph.llm import batches as B
 from spellgraph.session import fresh_path
 
-BLOCK = 1024
+BLOCK = 4096
 PERCENTILE = 90
 #: Ids after which a segment is closed (a longer document is a segment of its own).
 SEGMENT_IDS = 1 << 18
 #: Words in each of the two generations that a worker's table of known words holds.
 MOST_KNOWN = 500_000
+#: Other pieces that it holds before it starts anew.
+MOST_OTHER = 200_000
 #: Characters that may end a word and always make a pre-token of their own there.
 MARKS = ".,;:!?*%$&#|/()[]{}<>=+-_~^@\"\\"
 END_ID = 0
+#: A space that doesn't lead a word: another white-space character or the end follows.
+_GAP = re.compile(r" (?:\s|\Z)")
 _HEAD = struct.Struct("<IHBBH")
 
 
@@ -108,11 +113,11 @@ def vocabulary(name: str = "byte_bpe_50k.json") -> str:
 
 
 class WordEncoder:
-    """Encodes texts with a byte-level BPE tokenizer, each distinct space-led word once.
+    """Encodes texts with a byte-level BPE tokenizer, each distinct space-led word (led) and other piece (known) once.
 
     Such tokenizers never merge across the point before a space that a non-space character follows, so the ids of a text are
     those of its pieces cut there; likewise around a line feed between other characters, and before the marks that end a word.
-    Words of letters go to the model directly. Known words are kept in two generations of bounded size: a full one becomes the
+    Words of letters go to the model directly. Led words are kept in two generations of bounded size: a full one becomes the
     older, from which words still in use are taken over.
     """
 
@@ -123,8 +128,9 @@ class WordEncoder:
         self.tokenizer = Tokenizer.from_file(file)
         self.tokenizer.encode_special_tokens = True
         self.model = self.tokenizer.model
-        self.known: dict[str, bytes] = {}
+        self.led: dict[str, bytes] = {}
         self.older: dict[str, bytes] = {}
+        self.known: dict[str, bytes] = {}
         printable = [*range(0x21, 0x7F), *range(0xA1, 0xAD), *range(0xAE, 0x100)]
         others = [b for b in range(256) if b not in printable]
         self.shown = {b: chr(b) for b in printable} | {b: chr(256 + k) for k, b in enumerate(others)}
@@ -135,27 +141,38 @@ class WordEncoder:
 
     def _keep(self, piece: str, ids: bytes) -> bytes:
         if len(piece) < 64:
-            if len(self.known) >= MOST_KNOWN:
-                self.older, self.known = self.known, {}
+            if len(self.known) >= MOST_OTHER:
+                self.known.clear()
             self.known[piece] = ids
         return ids
 
+    def led_word(self, word: str) -> bytes:
+        """Ids of the word after a space, where the younger generation doesn't have it."""
+        ids = self.older.get(word)
+        if ids is None:
+            if not word.isalpha():
+                return self.piece(" " + word)
+            ids = self._pre_token(" " + word)
+        if len(word) < 64:
+            if len(self.led) >= MOST_KNOWN:
+                self.older, self.led = self.led, {}
+            self.led[word] = ids
+        return ids
+
     def piece(self, piece: str) -> bytes:
-        """Ids of a piece that isn't in the younger generation."""
-        if piece in self.older:
-            return self._keep(piece, self.older[piece])
+        """Ids of a piece that isn't a known one."""
         word = piece[1:] if piece[:1] == " " else piece
         if word.isalpha():
-            return self._keep(piece, self._pre_token(piece))
+            return (self.led.get(word) or self.led_word(word)) if len(word) < len(piece) else self._keep(piece, self._pre_token(piece))
         if "\n" in word:
             lines = word.split("\n")
             if all(x and not x[0].isspace() and not x[-1].isspace() for x in lines):
                 lines[0] = piece[: len(piece) - len(word)] + lines[0]
                 return self._line_feed().join([self.known.get(x) or self.piece(x) for x in lines])
         core = piece.rstrip(MARKS)
-        if len(core) < len(piece) and core[-1:].isalpha() and core.lstrip(" ").isalpha():
+        if len(core) < len(piece) and core[-1:].isalpha() and (core[1:] if core[:1] == " " else core).isalpha():
             tail = piece[len(core) :]
-            return (self.known.get(core) or self.piece(core)) + (self.known.get(tail) or self._keep(tail, self._pre_token(tail)))
+            return self.piece(core) + (self.known.get(tail) or self._keep(tail, self._pre_token(tail)))
         return self._keep(piece, array("I", self.tokenizer.encode(piece, add_special_tokens=False).ids).tobytes())
 
     def _line_feed(self) -> bytes:
@@ -166,19 +183,16 @@ class WordEncoder:
         if not text:
             return b""
         parts = text.split(" ")
-        pieces = [parts[0], *(" " + p for p in parts[1:])]
-        if "" in parts or any(p[0].isspace() for p in parts):
-            joined = [pieces[0]]
-            for piece in pieces[1:]:
-                if len(piece) == 1 or piece[1].isspace():
-                    joined[-1] += piece
-                else:
-                    joined.append(piece)
-            if len(joined) > 1 and not joined[0]:
-                joined.pop(0)
-            pieces = joined
-        known, fresh = self.known.get, self.piece
-        return b"".join([known(p) or fresh(p) for p in pieces])
+        led, fresh = self.led.get, self.led_word
+        if _GAP.search(text) is None:
+            return b"".join([self.known.get(parts[0]) or self.piece(parts[0]) if parts[0] else b"", *[led(p) or fresh(p) for p in parts[1:]]])
+        joined = [parts[0]]
+        for p in parts[1:]:
+            if not p or p[0].isspace():
+                joined[-1] += " " + p
+            else:
+                joined.append(" " + p)
+        return b"".join([self.known.get(p) or self.piece(p) for p in joined if p])
 
 
 _encoders: dict[str, WordEncoder] = {}
