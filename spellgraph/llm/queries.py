@@ -2,7 +2,26 @@
 
 from __future__ import annotations
 
+import corpus_pipeline
 from spellgraph.llm import decontaminate, fingerprints, lines, maxent, mixing, near, quality, secrets, tokens, warc
 
-QUERIES = {"op1_kneser_ney": quality.query, "op4_maxent_scores": maxent.query, "op2_secret_randomness": secrets.query, "op9_jaccard_components": near.query, "op8_winnowing": fingerprints.query, "op7_line_windows": lines.query, "op3_token_blocks": tokens.query, "op6_benchmark_windows": decontaminate.query, "op10_warc_segments": warc.query, "op5_curriculum_mix": mixing.query}
-ORACLES = {"op9_jaccard_components": near.SQL, "op7_line_windows": lines.SQL, "op6_benchmark_windows": decontaminate.SQL, "op10_warc_segments": warc.SQL, "op5_curriculum_mix": mixing.SQL}
+QUERIES = {
+    "op1_kneser_ney": quality.query,
+    "op2_secret_randomness": secrets.query,
+    "op3_token_blocks": tokens.query,
+    "op4_maxent_scores": maxent.query,
+    "op5_curriculum_mix": mixing.query,
+    "op6_benchmark_windows": decontaminate.query,
+    "op7_line_windows": lines.query,
+    "op8_winnowing": fingerprints.query,
+    "op9_jaccard_components": near.query,
+    "op10_warc_segments": warc.query,
+    "pipeline": corpus_pipeline.run,
+}
+ORACLES = {
+    "op5_curriculum_mix": mixing.SQL,
+    "op6_benchmark_windows": decontaminate.SQL,
+    "op7_line_windows": lines.SQL,
+    "op9_jaccard_components": near.SQL,
+    "op10_warc_segments": warc.SQL,
+}
