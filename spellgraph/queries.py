@@ -90,11 +90,11 @@ CLOSURE = """starts AS (SELECT read_id, node_id, 0 AS r, 0 AS c FROM reads, node
   UNION ALL SELECT read_id, node_id, j, j - 1 + CASE WHEN label = substr(seq, j, 1) THEN 0 ELSE 1 END FROM reads, nodes, (SELECT unnest(range(1, 25)) AS j) WHERE j <= length(seq)
 ), moves AS (SELECT n.node_id AS dst, n.label, e.src FROM edges e JOIN nodes n ON n.node_id = e.dst
 ), s(read_id, node_id, r, c) AS (SELECT * FROM starts UNION
-  SELECT * FROM (
+  SELECT t.read_id, t.node_id, t.r, t.c FROM (
     SELECT s.read_id, s.node_id, s.r + 1, s.c + 1 FROM s JOIN reads q USING (read_id) WHERE s.r < length(seq)
     UNION ALL SELECT s.read_id, m.dst, s.r, s.c + 1 FROM s JOIN moves m ON m.src = s.node_id
     UNION ALL SELECT s.read_id, m.dst, s.r + 1, s.c + CASE WHEN m.label = substr(q.seq, s.r + 1, 1) THEN 0 ELSE 1 END FROM s JOIN moves m ON m.src = s.node_id JOIN reads q USING (read_id) WHERE s.r < length(seq)
-  ) t(read_id, node_id, r, c) JOIN reads USING (read_id) WHERE c <= least(r, 3)
+  ) t(read_id, node_id, r, c) WHERE c <= least(r, 3)
 ), scores AS (SELECT read_id, node_id, min(c)::INT AS score FROM s JOIN reads USING (read_id) WHERE r = length(seq) GROUP BY ALL)"""
 
 # ---- folding and bit masks ----
@@ -426,7 +426,7 @@ def _align(spark, sf):
 
 @query("align_users")
 def _users(spark, sf):
-    return planner.align_best(event_graph(spark, sf, 4), user_strings(spark, sf).withColumnRenamed("id", "read_id"))
+    return planner.align_best(event_graph(spark, sf), user_strings(spark, sf).withColumnRenamed("id", "read_id"))
 
 
 @query("align_negatives")
