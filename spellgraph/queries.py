@@ -530,7 +530,7 @@ def _long(spark, sf):
     return reads.longer_than(_doc_reads(spark, sf)).select("read_id", F.length("seq").alias("n"))
 
 
-@query("reads_coverage", f"WITH {DOC_READS} SELECT read_id FROM (SELECT read_id, coalesce(sum(length(seq)) OVER (ORDER BY {DRAW.format('read_id')}, read_id ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS at FROM r) WHERE at < 300000")
+@query("reads_coverage", f"WITH {DOC_READS} SELECT read_id FROM (SELECT read_id, coalesce(sum(length(seq)) OVER (ORDER BY {DRAW.format('read_id')}, read_id ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS so_far FROM r) WHERE so_far < 300000")
 def _coverage(spark, sf):
     return reads.sample_to_coverage(_doc_reads(spark, sf), 300_000).select("read_id")
 
@@ -591,15 +591,16 @@ def _stream_match(spark, sf):
     from spellgraph.session import fresh_path
     from spellgraph.streaming import streams
 
-    e = spark.readStream.schema(load(spark, sf, "events").schema).parquet(_folder(sf, "events"))
+    e = _event_stream(spark, sf)
     name = "user_matches_" + fresh_path(spark, "x")[-8:]
     out = streams.run_all(streams.user_matches(e, "cpe"), name, "update", fresh_path(spark, "stream"))
     return out.groupBy("user_id").agg(F.max("n").alias("n"))
 
 
-def _folder(sf: str, table: str) -> str:
-    """A glob that names the table's path; stream readers take folders or globs."""
-    return f"{sf.rstrip('/')}/{table}.parquet*"
+def _event_stream(spark, sf):
+    """The events as a stream of files; readers take folders or globs, and event time must be an instant."""
+    e = spark.readStream.schema(load(spark, sf, "events").schema).parquet(f"{sf.rstrip('/')}/events.parquet*")
+    return e.withColumn("ts", F.col("ts").cast("timestamp"))
 
 
 @query("stream_window_scores", "SELECT epoch_us(date_trunc('day', ts))::BIGINT AS day, count(*) AS n, count(*) FILTER (event_type = 'error') AS n_exact FROM events GROUP BY 1")
@@ -607,7 +608,7 @@ def _stream_windows(spark, sf):
     from spellgraph.session import fresh_path
     from spellgraph.streaming import streams
 
-    e = spark.readStream.schema(load(spark, sf, "events").schema).parquet(_folder(sf, "events"))
+    e = _event_stream(spark, sf)
     scored = e.select("ts", F.when(F.col("event_type") == "error", 0).otherwise(1).alias("score"))
     name = "window_scores_" + fresh_path(spark, "x")[-8:]
     out = streams.run_all(streams.window_scores(scored), name, "complete", fresh_path(spark, "stream"))
