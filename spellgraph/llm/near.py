@@ -4,7 +4,8 @@ Equal sets become one class. Sets are indexed under the first shingles of a fixe
 that similar sets must meet there. Two skips follow. Answers: sets that share a smallest shingle are verified first, against one
 set of their list; whatever is linked there has its component from the similar set's answers, so pairs inside a component are
 never formed. Index: a list is read in blocks of equal size and position, and a block whose bound can't reach the required
-overlap is passed over whole. What remains is verified on whole sets.
+overlap is passed over whole. What remains passes parity sketches, which only drop pairs that can't be similar, and is verified on
+whole sets.
 """
 
 from __future__ import annotations
@@ -24,6 +25,10 @@ from spellgraph.session import delete, materialize
 ORDER_SAMPLE, FREQUENT_IN_SAMPLE, MOST_FREQUENT = 5000, 3, 200_000
 #: Smallest shingles by which sets are first brought together.
 KEYS = 4
+#: Edges of one set that are verified together.
+GROUP = 500
+#: Bytes of a parity sketch.
+SKETCH = 256
 #: Ids up to which a filter on them is broadcast.
 MOST_BROADCAST = 1_000_000
 #: Rows of a list from which it is compared by its minority instead of by rows.
@@ -76,44 +81,94 @@ def records(docs: DataFrame, n: int, percent: int) -> DataFrame:
 
     def row(doc_id, s):
         if not len(s):
-            return doc_id, 0, None, None, None
+            return doc_id, 0, None, None, None, None
         hot = common.value
         k = np.searchsorted(hot, s)
         is_hot = hot[np.minimum(k, len(hot) - 1)] == s if len(hot) else np.zeros(len(s), bool)
         size = len(s)
         prefix = size - -(-percent * size // 100) + 1
         first = np.concatenate((s[~is_hot][:prefix], s[is_hot]))[:prefix]
-        return doc_id, size, hashlib.blake2b(s.tobytes(), digest_size=16).digest(), first.tobytes(), s[:KEYS].view(np.int64)
+        odd = np.bincount((s >> np.uint64(7)) % np.uint64(8 * SKETCH), minlength=8 * SKETCH) & 1
+        return doc_id, size, hashlib.blake2b(s.tobytes(), digest_size=16).digest(), first.tobytes(), s[:KEYS].view(np.int64), np.packbits(odd.astype(bool)).tobytes()
 
-    schema = "doc_id long, n int, digest binary, first binary, keys array<long>"
-    fields = [("doc_id", pa.int64()), ("n", pa.int32()), ("digest", pa.binary()), ("first", pa.binary()), ("keys", pa.list_(pa.int64()))]
+    schema = "doc_id long, n int, digest binary, first binary, keys array<long>, sketch binary"
+    fields = [("doc_id", pa.int64()), ("n", pa.int32()), ("digest", pa.binary()), ("first", pa.binary()), ("keys", pa.list_(pa.int64())), ("sketch", pa.binary())]
     return _map_sets(docs, n, row, schema, fields)
 
 
-def verified(edges: DataFrame, docs: DataFrame, n: int, percent: int) -> DataFrame:
-    """Those of the edges (a, b) whose documents' sets reach the similarity."""
-    spark = edges.sparkSession
-    edges = materialize(edges, "pairs")
-    ids = materialize(edges.select(F.col("a").alias("doc_id")).union(edges.select("b")).distinct(), "pair-ids")
-    wanted = F.broadcast(ids) if ids.count() <= MOST_BROADCAST else ids
-    sets = _map_sets(docs.join(wanted, "doc_id", "left_semi"), n, lambda d, s: (d, s.tobytes()), "doc_id long, s binary", [("doc_id", pa.int64()), ("s", pa.binary())])
-    pairs = edges.join(sets.select(F.col("doc_id").alias("a"), F.col("s").alias("s")), "a").join(sets.select(F.col("doc_id").alias("b"), F.col("s").alias("t")), "b")
+def near_enough(pairs: DataFrame, found: DataFrame, percent: int) -> DataFrame:
+    """The pairs (a, b) that their sets' parity sketches allow. Each element that only one set has turns one bit, so sketches that
+    differ in more bits than similar sets differ in elements rule a pair out for certain."""
+    sketches = found.where("n > 0 AND doc_id IS NOT NULL").groupBy("doc_id").agg(F.collect_set(F.struct("n", "sketch")).alias("k"))
+    both = pairs.join(sketches.select(F.col("doc_id").alias("a"), F.col("k").alias("x")), "a").join(sketches.select(F.col("doc_id").alias("b"), F.col("k").alias("y")), "b")
 
     def run(stream):
         for batch in stream:
             keep = []
-            for s, t in zip(batch.column("s"), batch.column("t")):
-                x, y = np.frombuffer(s.as_buffer(), np.uint64), np.frombuffer(t.as_buffer(), np.uint64)
-                same = len(np.intersect1d(x, y, assume_unique=True))
-                keep.append(100 * same >= percent * (len(x) + len(y) - same))
+            for x, y in zip(batch.column("x").to_pylist(), batch.column("y").to_pylist()):
+                ok = False
+                for p in x:
+                    for q in y:
+                        differ = (int.from_bytes(p["sketch"]) ^ int.from_bytes(q["sketch"])).bit_count()
+                        # |x - y| both ways is at most (100 - percent) / (100 + percent) of |x| + |y|
+                        ok |= differ * (100 + percent) <= (100 - percent) * (p["n"] + q["n"])
+                keep.append(ok)
             yield batch.select(["a", "b"]).filter(pa.array(keep, pa.bool_()))
 
-    found = materialize(pairs.select("a", "b", "s", "t").mapInArrow(run, "a long, b long").distinct(), "links")
-    delete(spark, edges)
-    delete(spark, ids)
+    return both.select("a", "b", "x", "y").mapInArrow(run, "a long, b long")
+
+
+def verified(edges: DataFrame, docs: DataFrame, n: int, percent: int) -> DataFrame:
+    """Those of the edges (a, b) whose documents' sets reach the similarity.
+
+    Sets of the b side go once to their a, whose set goes to each of its groups of at most GROUP edges; no set is in memory beside
+    the one that it is compared with.
+    """
+    edges = materialize(edges, "pairs")
+    groups = edges.groupBy("a").agg(F.ceil(F.count("*") / GROUP).cast("int").alias("k"))
+    role = lambda a, salt, head: F.struct(F.col("a").alias("a"), salt.cast("int").alias("salt"), F.lit(head).alias("head"))
+    from_b = edges.join(groups, "a").select(F.col("b").alias("doc_id"), role("a", F.pmod(F.xxhash64("b"), F.col("k")), False).alias("r"))
+    from_a = groups.select(F.col("a").alias("doc_id"), "a", F.explode(F.sequence(F.lit(0), F.col("k") - 1)).alias("salt")).select("doc_id", role("a", F.col("salt"), True).alias("r"))
+    roles = materialize(from_b.union(from_a).groupBy("doc_id").agg(F.collect_list("r").alias("roles")), "roles")
+    wanted = F.broadcast(roles) if edges.count() <= MOST_BROADCAST else roles
+
+    def sets(stream):
+        for batch in stream:
+            for part, texts in B.pieces(batch):
+                rows = [(r["a"], r["salt"], not r["head"], d, s.tobytes()) for d, roles, s in zip(part.column("doc_id").to_pylist(), part.column("roles").to_pylist(), shingle_sets(texts, n)) for r in roles]
+                columns = list(zip(*rows)) if rows else [[]] * 5
+                yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(columns, (pa.int64(), pa.int32(), pa.bool_(), pa.int64(), pa.binary()))], ["a", "salt", "other", "b", "s"])
+
+    def compare(stream):
+        key, heads = None, []
+        for batch in stream:
+            out = []
+            for a, salt, other, b, s in _rows(batch):
+                y = np.frombuffer(s.as_buffer(), np.uint64)
+                if (a, salt) != key:
+                    key, heads = (a, salt), []
+                if not other:
+                    heads.append(y.copy())
+                    continue
+                for x in heads:
+                    same = len(np.intersect1d(x, y, assume_unique=True))
+                    if 100 * same >= percent * (len(x) + len(y) - same):
+                        out.append((a, b))
+                        break
+            yield pa.RecordBatch.from_arrays([pa.array([x for x, _ in out], pa.int64()), pa.array([y for _, y in out], pa.int64())], ["a", "b"])
+
+    rows = docs.join(wanted, "doc_id").mapInArrow(sets, "a long, salt int, other boolean, b long, s binary")
+    links = rows.repartition("a", "salt").sortWithinPartitions("a", "salt", "other").mapInArrow(compare, "a long, b long")
+    found = materialize(links.distinct(), "links")
+    delete(docs.sparkSession, edges)
+    delete(docs.sparkSession, roles)
     return found
 
 
+def _rows(batch: pa.RecordBatch):
+    return zip(*(batch.column(c).to_pylist() for c in ("a", "salt", "other", "b")), batch.column("s"))
+
+
 def list_pairs(token: np.ndarray, size: np.ndarray, pos: np.ndarray, comp: np.ndarray, ids: np.ndarray, percent: int) -> np.ndarray:
     """Candidate pairs (a, b) from index lists: rows of one token whose sizes and positions allow the similarity and whose
     components differ."""
@@ -208,9 +263,9 @@ def near_components(docs: DataFrame, n: int = 5, percent: int = 80, id_col: str
     keyed = heads.select("rep", F.explode("keys").alias("key"))
     stars = keyed.groupBy("key").agg(F.min("rep").alias("head"), F.count("*").alias("k")).where("k > 1").select("key", "head")
     first = keyed.join(stars, "key").where("rep <> head").select(F.col("head").alias("a"), F.col("rep").alias("b")).distinct()
-    first = verified(first, d, n, percent)
+    first = verified(near_enough(first, found, percent), d, n, percent)
     known = materialize(components(first), "known")
-    rest = verified(candidates(found, known, percent), d, n, percent)
+    rest = verified(near_enough(candidates(found, known, percent), found, percent), d, n, percent)
     same = digests.join(heads.select("digest", "rep"), "digest").where("doc_id <> rep").select(F.col("rep").alias("a"), F.col("doc_id").alias("b"))
     ends = components(known.where("node <> component").select(F.col("component").alias("a"), F.col("node").alias("b")).union(rest).union(same))
     ends = materialize(ends.where("node <> component"), "components")
