@@ -77,28 +77,30 @@ def _bytes(x: np.ndarray) -> np.ndarray:
     return np.ascontiguousarray(x).astype("<u8").view(np.uint8).reshape(len(x), 8)
 
 
-def _below(a, b) -> np.ndarray:
-    """Mask of the rows where column b is smaller than column a, found for a row of every eight-row chunk at a time."""
+def _sides(a, b) -> tuple[np.ndarray, np.ndarray]:
+    """Masks of the rows where column b is smaller than column a, and where a is smaller, found for a row of every eight-row chunk
+    at a time."""
     pa, na, pb, nb = _bytes(a[1]), _bytes(a[2]), _bytes(b[1]), _bytes(b[2])
     count = lambda x: np.bitwise_count(x).astype(np.int16)
     gain = count(pa) - count(na) - count(pb) + count(nb)
     start = np.asarray(a[0], np.int32) - np.asarray(b[0], np.int32)
     # above a chunk only the sign matters beyond what eight rows can change
     d = np.clip(start[:, None] + np.cumsum(gain, axis=1, dtype=np.int32) - gain, -17, 17).astype(np.int8)
-    out = np.zeros((len(d), 8), np.uint8)
-    for t in range(8):
-        bit = lambda x, t=t: ((x >> t) & 1).view(np.int8)
-        d += bit(pa) - bit(na) - bit(pb) + bit(nb)
-        out |= (d > 0).view(np.uint8) << np.uint8(t)
-    return out.view("<u8").ravel().astype(U)
+    less, more = np.zeros((len(d), 8), np.uint8), np.zeros((len(d), 8), np.uint8)
+    one = np.uint8(1)
+    for t in map(np.uint8, range(8)):
+        d += (((pa >> t) & one) + ((nb >> t) & one)).view(np.int8)
+        d -= (((na >> t) & one) + ((pb >> t) & one)).view(np.int8)
+        less |= (d > 0).view(np.uint8) << t
+        more |= (d < 0).view(np.uint8) << t
+    return less.view("<u8").ravel().astype(U, copy=False), more.view("<u8").ravel().astype(U, copy=False)
 
 
 def merge_chunked(a, b, w: int = 64):
     """Row-wise minimum by difference masks: where b is smaller its rows are picked, elsewhere a's; where the smaller side changes,
     the masks follow from both sides' steps."""
     mask = full(w)
-    less = _below(a, b) & mask  # b below a
-    more = _below(b, a) & mask
+    less, more = (x & mask for x in _sides(a, b))  # b below a, a below b
     first_less = (np.asarray(b[0]) < np.asarray(a[0])).astype(U)
     first_more = (np.asarray(a[0]) < np.asarray(b[0])).astype(U)
     up_less, up_more = ((less << ONE) | first_less) & mask, ((more << ONE) | first_more) & mask
@@ -125,7 +127,7 @@ def changed_min(old, new, w: int = 64, method: str = "rows") -> np.ndarray:
     if method == "rows":
         x, y = scores(*old, w)[:, 1:], scores(*new, w)[:, 1:]
         return np.where(y < x, y, NEVER).min(axis=1)
-    changed = _below(old, new) & full(w)
+    changed = _sides(old, new)[0] & full(w)
     if method == "local_minima":
         # the next row is unchanged, absent, or goes up
         at = changed & (~(changed >> ONE) | (new[1] >> ONE))

@@ -466,13 +466,13 @@ def _vertical(spark, sf):
 
 @query("pop_bound", f"WITH {DAY_READS} SELECT read_id, true AS ok FROM reads")
 def _pops(spark, sf):
-    c = alignment.counters(event_graph(spark, sf), _event_reads(spark, sf), mode="cyclic")
+    c = alignment.counters(event_graph(spark, sf), _event_reads(spark, sf), mode="cyclic", order="priority")
     return c.join(_event_reads(spark, sf), "read_id").select("read_id", (F.col("most_pops") <= F.length("seq") + 1).alias("ok"))
 
 
 @query("work_counters")
 def _work(spark, sf):
-    return alignment.counters(event_graph(spark, sf), user_strings(spark, sf).withColumnRenamed("id", "read_id"))
+    return alignment.counters(event_graph(spark, sf), user_strings(spark, sf).withColumnRenamed("id", "read_id"), order="priority")
 
 
 # ---- linear baselines ----
