@@ -114,7 +114,9 @@ def merge_chunked(a, b, w: int = 64):
 
 
 def merge_min(a, b, w: int = 64, method: str = "rows"):
-    """Row-wise minimum of two sets of columns (before, vp, vn): 'rows' decodes, 'chunked' compares masks."""
+    """Row-wise minimum of two sets of columns (before, vp, vn): 'rows' decodes, 'chunked' compares masks, 'auto' chooses by lanes."""
+    if method == "auto":
+        method = "chunked" if len(a[1]) >= 128 else "rows"
     return merge_chunked(a, b, w) if method == "chunked" else merge_rows(a, b, w)
 
 
