@@ -330,11 +330,6 @@ def _paths(spark, sf):
     return alignment.exact_paths(event_graph(spark, sf), _event_reads(spark, sf), 50).select("read_id", F.array_join(F.transform("path", lambda v: v.cast("string")), ">").alias("path"))
 
 
-@query("exact_ends_relational", f"WITH RECURSIVE {EVENT_GRAPH}, {DAY_READS}, {PATHS} SELECT DISTINCT read_id, node_id FROM whole")
-def _ends_relational(spark, sf):
-    return relational.exact_ends(event_graph(spark, sf), _event_reads(spark, sf))
-
-
 # ---- alignment ----
 
 NAMES = "names AS (SELECT DISTINCT n FROM (SELECT c_mktsegment AS n FROM customer UNION ALL SELECT p_type FROM part)), reads AS (SELECT row_number() OVER (ORDER BY n)::BIGINT AS read_id, lower(n) AS seq FROM names)"
@@ -352,6 +347,10 @@ def _region_graph(spark, sf) -> SequenceGraph:
     return graphs.snp(t)
 
 
+def _kept(g: SequenceGraph) -> SequenceGraph:
+    return SequenceGraph(materialize(g.nodes, "nodes"), materialize(g.edges, "edges"))
+
+
 FULL_CLOSURE = CLOSURE.replace("c <= least(r, 3)", "c <= r")
 
 
@@ -393,9 +392,15 @@ def _dijkstra(spark, sf):
     return _cyclic(spark, sf, "dijkstra").where("score <= 2")
 
 
-@query("align_relational", f"{CYCLIC} {CAPPED}")
+@query("align_relational", f"WITH RECURSIVE {NATION_CHARS}, {SNP_SQL}, {NAMES}, {FULL_CLOSURE} SELECT read_id, node_id::BIGINT AS node_id, score FROM scores")
 def _relational(spark, sf):
-    return relational.align_scores(event_graph(spark, sf), _event_reads(spark, sf), w=8).where("score <= 2")
+    return relational.align_scores(_kept(_region_graph(spark, sf)), _name_reads(spark, sf), w=12)
+
+
+@query("exact_ends_relational", f"WITH RECURSIVE {NATION_CHARS}, {SNP_SQL}, {NAMES.replace('reads AS', 'few AS')}, reads AS (SELECT * FROM few UNION ALL SELECT r_regionkey + 100, lower(r_name) FROM region), {PATHS} SELECT DISTINCT read_id, node_id::BIGINT AS node_id FROM whole")
+def _ends_relational(spark, sf):
+    r = _name_reads(spark, sf).union(load(spark, sf, "region").select((F.col("r_regionkey") + 100).cast("long"), F.lower("r_name")))
+    return relational.exact_ends(_kept(_region_graph(spark, sf)), r)
 
 
 BEST_SQL = "best AS (SELECT read_id, min(score) AS score FROM scores GROUP BY read_id) SELECT read_id, score, min(node_id)::BIGINT AS node_id FROM best JOIN scores USING (read_id, score) GROUP BY ALL"
