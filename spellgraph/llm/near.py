@@ -21,8 +21,9 @@ from spellgraph.llm import batches as B
 from spellgraph.operators.components import components
 from spellgraph.session import delete, materialize
 
-#: Documents, about, whose shingles are counted to find frequent ones; this steers the order only, never what is found.
-ORDER_SAMPLE, FREQUENT_IN_SAMPLE, MOST_FREQUENT = 5000, 3, 200_000
+#: One in so many documents (more of a corpus of fewer than SMALL times that) has its shingles counted to find frequent ones, so that
+#: lists of the others stay as short however large the corpus; this steers the order only, never what is found.
+ORDER_STEP, SMALL, FREQUENT_IN_SAMPLE, MOST_FREQUENT = 10, 5000, 3, 1_000_000
 #: Smallest shingles by which sets are first brought together.
 KEYS = 4
 #: Edges of one set that are verified together.
@@ -67,7 +68,7 @@ def _map_sets(docs: DataFrame, n: int, row, schema: str, fields: list[tuple[str,
 
 def frequent(docs: DataFrame, n: int) -> np.ndarray:
     """Sorted shingle hashes that are frequent in a sample of the documents; at most MOST_FREQUENT."""
-    step = max(1, docs.count() // ORDER_SAMPLE)
+    step = max(1, min(ORDER_STEP, docs.count() // SMALL))
     some = docs.where(F.pmod(F.xxhash64("doc_id"), F.lit(step)) == 0)
     tokens = _map_sets(some, n, lambda d, s: (s.view(np.int64),), "s array<long>", [("s", pa.list_(pa.int64()))])
     counts = tokens.select(F.explode("s").alias("t")).groupBy("t").count().where(F.col("count") >= FREQUENT_IN_SAMPLE)
