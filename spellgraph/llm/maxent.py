@@ -157,12 +157,15 @@ def forward(t: Tokens, m: Model):
 
 
 def _add(total: np.ndarray, seen: np.ndarray, f: np.ndarray, g: np.ndarray) -> None:
-    order = np.argsort(f, kind="stable")
+    """Adds the rows g to the rows f of total; rows of equal f are summed by differences of a running sum."""
+    order = np.argsort(f.astype(np.uint16), kind="stable")
     keys = f[order]
-    first = np.flatnonzero(np.concatenate(([True], keys[1:] != keys[:-1]))) if len(keys) else np.zeros(0, np.int64)
-    if len(first):
-        total[keys[first]] += np.add.reduceat(g[order], first, axis=0)
-        seen[keys[first]] += np.diff(np.append(first, len(keys)))
+    last = np.flatnonzero(np.concatenate((keys[1:] != keys[:-1], [True]))) if len(keys) else np.zeros(0, np.int64)
+    if len(last):
+        sums = np.cumsum(g[order], axis=0)[last]
+        sums[1:] -= sums[:-1].copy()
+        total[keys[last]] += sums
+        seen[keys[last]] += np.diff(last, prepend=-1)
 
 
 def gradient(docs: DataFrame, m: Model) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
