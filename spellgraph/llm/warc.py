@@ -115,23 +115,45 @@ def write(pages: DataFrame, path: str, id_col: str = "page_id", url: str = "url"
 
     Null html is an empty payload, null url an empty URI; a null id is written as none. Of equal payloads of LEAST_REVISIT
     bytes or more, rows with the largest id (all of them, if several rows repeat it) are responses and the others revisit
-    that id; where all ids are null, all are responses. Only digests meet in the shuffle, summed before it.
+    that id; where all ids are null, all are responses. Only digests and ids meet in the shuffle, summed before it.
+
+    Every record has a name of its own, urn:page:<page_id> or, where that isn't unique, urn:page:<copy>:<page_id>: rows of a
+    repeated id have their payload's digest as copy, all but one of equal payloads with a number added, and rows without an
+    id a number. A revisit names the one that has the digest alone.
     """
     base = pages.select(F.col(id_col).cast("long").alias("page_id"), F.col(url).alias("url"), F.coalesce(F.col(html), F.lit("")).alias("html"))
     base = base.withColumn("digest", F.unhex(F.sha1(F.col("html").cast("binary"))))
     large = base.where(F.octet_length("html") >= LEAST_REVISIT).select("digest", "page_id")
+    small = lambda table: F.broadcast(table) if table.count() <= MOST_BROADCAST else table
+    twice = base.where("page_id IS NOT NULL").groupBy("page_id").count().where("count > 1").select("page_id")
+    twice = materialize(twice, "warc-repeated-ids")
+    repeats = small(twice)
     heads = large.groupBy("digest").agg(F.max("page_id").alias("head"), F.count("*").alias("n")).where("n > 1").drop("n")
+    heads = heads.join(repeats.select(F.col("page_id").alias("head"), F.lit(True).alias("shared")), "head", "left")
+    heads = heads.select("digest", "head", F.when(F.col("shared"), F.lower(F.hex("digest"))).alias("head_copy"))
     heads = materialize(heads, "warc-heads")
-    repeated = F.broadcast(heads) if heads.count() <= MOST_BROADCAST else heads
-    plan = base.join(repeated, "digest", "left")
+    number = F.monotonically_increasing_id().cast("string")
+    named = base.join(repeats, "page_id", "left_anti").withColumn("copy", F.when(F.col("page_id").isNull(), number))
+    if twice.count():
+        again = materialize(base.join(repeats, "page_id", "left_semi").withColumn("row", F.monotonically_increasing_id()), "warc-repeated")
+        firsts = again.groupBy("page_id", "digest").agg(F.min("row").alias("row")).withColumn("is_first", F.lit(True))
+        again = again.join(firsts, ["page_id", "digest", "row"], "left")
+        rest = F.when(F.col("is_first"), "").otherwise(F.concat(F.lit("-"), F.col("row").cast("string")))
+        named = named.unionByName(again.select("page_id", "url", "html", "digest", F.concat(F.lower(F.hex("digest")), rest).alias("copy")))
+    plan = named.join(small(heads), "digest", "left")
     plan = plan.withColumn("refers_to", F.when(~F.col("page_id").eqNullSafe(F.col("head")), F.col("head")))
 
+    def name(page, copy):
+        return ":".join(["urn:page", *([] if copy is None else [copy]), "none" if page is None else str(page)])
+
+    columns = ["page_id", "copy", "url", "html", "digest", "refers_to", "head_copy"]
+
     def render(batches):
         for batch in batches:
             out, held = [], 0
-            for page, link, text, digest, refers in zip(*(batch.column(k) for k in ("page_id", "url", "html", "digest", "refers_to"))):
-                page, refers = page.as_py(), refers.as_py()
-                for r in records(f"urn:page:{'none' if page is None else page}", link.as_py() or "", text.as_py().encode(), digest.as_py(), None if refers is None else f"urn:page:{refers}"):
+            for page, copy, link, text, digest, refers, head_copy in zip(*(batch.column(k) for k in columns)):
+                refers = refers.as_py()
+                for r in records(name(page.as_py(), copy.as_py()), link.as_py() or "", text.as_py().encode(), digest.as_py(), None if refers is None else name(refers, head_copy.as_py())):
                     out.append(r[:-1])  # the writer ends each with the line feed
                     held += len(r)
                 if held > 1 << 22:
@@ -140,7 +162,7 @@ def write(pages: DataFrame, path: str, id_col: str = "page_id", url: str = "url"
             if out:
                 yield pa.RecordBatch.from_arrays([pa.array(out, pa.string())], ["value"])
 
-    plan.select("page_id", "url", "html", "digest", "refers_to").mapInArrow(render, "value string").write.option("maxRecordsPerFile", RECORDS_A_FILE).option("compression", "gzip").text(path)
+    plan.select(*columns).mapInArrow(render, "value string").write.option("maxRecordsPerFile", RECORDS_A_FILE).option("compression", "gzip").text(path)
 
 
 HEAD = "id string, url string, type string, number int, origin string, total long, digest string, refers_to string"
@@ -217,11 +239,12 @@ def read(spark: SparkSession, path: str) -> DataFrame:
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """op10: all pages written to archives in the shared folder and read back from them."""
+    """op10: all pages written to archives in the shared folder and read back from them; a record that isn't whole is an error."""
     path = fresh_path(spark, "warc")
     write(spark.read.parquet(f"{sf_dir}/pages.parquet"), path)
-    back = read(spark, path).where("complete")
-    number = lambda c: F.regexp_extract(c, r"^<urn:page:(-?\d+)>$", 1)
+    broken = F.raise_error(F.concat(F.lit("record is not whole: "), F.coalesce("id", F.lit("no id"))))
+    back = read(spark, path).where(F.when(F.col("complete"), True).otherwise(broken.cast("boolean")))
+    number = lambda c: F.regexp_extract(c, r"^<urn:page:(?:[^:>]+:)?(-?\d+)>$", 1)
     numbered = lambda c: F.when(number(c) != "", number(c)).cast("long")
     return back.select(numbered("id").alias("page_id"), "payload_bytes", "payload_digest", "record_type", numbered("refers_to").alias("refers_to"))
 

@@ -337,3 +337,24 @@ def test_warc(spark, monkeypatch):
     for bad in (b"", b"5\r\nabc", b"3\r\nabcX"):
         with pytest.raises(ValueError):
             warc.dechunked(bad)
+
+
+def test_warc_repeated_and_null_ids_over_segments(spark, tmp_path):
+    one, two, three = ("".join(chr(97 + (k * m) % 26) for k in range(150_000)) for m in (3, 5, 7))
+    rows = [(1, one), (1, one), (1, two), (None, two), (None, two), (None, three), (4, one), (4, two), (4, two), (5, three), (5, "short"), (None, None), (0, one), (-3, two), (2, one)]
+    spark.createDataFrame([(i, "u", t) for i, t in rows], "page_id long, url string, html string").write.parquet(f"{tmp_path}/pages.parquet")
+    found = [tuple(r) for r in warc.query(spark, str(tmp_path)).collect()]
+    heads = {t: max((i for i, u in rows if u == t and i is not None), default=None) for _, t in rows}
+    want = []
+    for i, t in rows:
+        data = (t or "").encode()
+        refers = heads[t] if len(data) >= 1000 and i != heads[t] else None
+        want.append((i, len(data), hashlib.sha1(data).hexdigest(), "response" if refers is None else "revisit", refers))
+    order = lambda x: sorted(x, key=repr)
+    assert order(found) == order(want)
+    path = f"{tmp_path}/archive"
+    warc.write(spark.read.parquet(f"{tmp_path}/pages.parquet"), path)
+    back = warc.read(spark, path).collect()
+    by = {r.id: r for r in back}
+    assert len(by) == len(rows) and all(r.complete for r in back)
+    assert all(by[r.refers_to].record_type == "response" and by[r.refers_to].payload_digest == r.payload_digest for r in back if r.refers_to)
