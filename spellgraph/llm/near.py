@@ -6,6 +6,9 @@ set of their list; whatever is linked there has its component from the similar s
 never formed. Index: a list is read in blocks of equal size and position, and a block whose bound can't reach the required
 overlap is passed over whole. What remains passes parity sketches, which only drop pairs that can't be similar, and is verified on
 whole sets.
+
+Components need only some links. The join itself (near_links) then compares all classes of a component: they are dealt to blocks,
+and each pair of blocks counts the shared elements of all its sets at once, so a set travels once a block instead of once a pair.
 """
 
 from __future__ import annotations
@@ -28,6 +31,8 @@ ORDER_STEP, SMALL, FREQUENT_IN_SAMPLE, MOST_FREQUENT = 10, 5000, 3, 1_000_000
 KEYS = 4
 #: Edges of one set that are verified together.
 GROUP = 500
+#: Classes of one block of a component, and columns of the matrices that count what two blocks share.
+BLOCK, COLUMNS = 256, 4096
 #: Bytes of a parity sketch.
 SKETCH = 256
 #: Ids up to which a filter on them is broadcast.
@@ -256,8 +261,14 @@ def near_components(docs: DataFrame, n: int = 5, percent: int = 80, id_col: str
     Texts without words (null and empty ones also) have empty sets and no links. Rows with equal ids are one document, linked
     where any of its rows is. Rows without an id keep a null component and link with nothing. Other columns aren't read.
     """
-    spark = docs.sparkSession
-    d = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text).alias("text"))
+    found, ends = _linked(docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text).alias("text")), n, percent)
+    named = found.select("doc_id", F.col("n").cast("long").alias("n_shingles")).join(ends.withColumnRenamed("node", "doc_id"), "doc_id", "left")
+    return named.select("doc_id", "n_shingles", F.coalesce("component", "doc_id").alias("component_id"))
+
+
+def _linked(d: DataFrame, n: int, percent: int) -> tuple[DataFrame, DataFrame]:
+    """The records of d (doc_id, text), and the component of each document that isn't its smallest id."""
+    spark = d.sparkSession
     found = materialize(records(d, n, percent), "sets")
     digests = found.where("n > 0 AND doc_id IS NOT NULL")
     heads = digests.groupBy("digest").agg(F.min("doc_id").alias("rep"), F.min("keys").alias("keys"))
@@ -270,8 +281,122 @@ def near_components(docs: DataFrame, n: int = 5, percent: int = 80, id_col: str
     same = digests.join(heads.select("digest", "rep"), "digest").where("doc_id <> rep").select(F.col("rep").alias("a"), F.col("doc_id").alias("b"))
     ends = components(known.where("node <> component").select(F.col("component").alias("a"), F.col("node").alias("b")).union(rest).union(same))
     ends = materialize(ends.where("node <> component"), "components")
-    named = found.select("doc_id", F.col("n").cast("long").alias("n_shingles")).join(ends.withColumnRenamed("node", "doc_id"), "doc_id", "left")
-    return named.select("doc_id", "n_shingles", F.coalesce("component", "doc_id").alias("component_id"))
+    return found, ends
+
+
+def shared_counts(x: list[np.ndarray], y: list[np.ndarray]) -> np.ndarray:
+    """How many elements each set of x shares with each set of y."""
+    both = [*x, *y]
+    lengths = [len(s) for s in both]
+    names, column = np.unique(np.concatenate(both), return_inverse=True)
+    row, left = np.repeat(np.arange(len(both)), lengths), sum(lengths[: len(x)])
+    met = np.bincount(column[:left], minlength=len(names)).astype(bool) & np.bincount(column[left:], minlength=len(names)).astype(bool)
+    column = np.where(met, np.cumsum(met) - 1, -1)[column]
+    order = np.argsort(column, kind="stable")
+    column, row = column[order], row[order]
+    out = np.zeros((len(x), len(y)), np.int64)
+    for lo in range(0, int(met.sum()), COLUMNS):
+        part = slice(*np.searchsorted(column, (lo, lo + COLUMNS)))
+        m = np.zeros((len(both), COLUMNS), np.float32)
+        m[row[part], column[part] - lo] = 1
+        out += (m[: len(x)] @ m[len(x) :].T).astype(np.int64)  # at most COLUMNS, exact
+    return out
+
+
+def near_links(docs: DataFrame, n: int = 5, percent: int = 80, id_col: str = "doc_id", text: str = "text") -> tuple[DataFrame, DataFrame]:
+    """The whole join as (members, pairs), no link left out.
+
+    members, per row of docs: doc_id, n_shingles, set_id (hex digest of the row's set), same_as (smallest id with an equal set) and
+    n_links (other documents linked, those with equal sets included). pairs, once for each two different sets that reach the
+    similarity: set_a < set_b, the same_as of both as a and b, and n_shared elements.
+
+    Empty sets have a null set_id, same_as of their own and no links. Rows with equal ids are one document, linked where any of
+    its rows is, and counted once. Rows without an id have a null same_as and no links.
+    """
+    d = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text).alias("text"))
+    found, ends = _linked(d, n, percent)
+    members = found.where("n > 0 AND doc_id IS NOT NULL").select("doc_id", "digest").distinct()
+    heads = materialize(members.groupBy("digest").agg(F.min("doc_id").alias("rep")), "classes")
+    placed = heads.join(ends.select(F.col("node").alias("rep"), "component"), "rep", "left").withColumn("component", F.coalesce("component", "rep"))
+    blocks = placed.groupBy("component").agg(F.count("*").alias("m")).where("m > 1").select("component", F.ceil(F.col("m") / BLOCK).cast("int").alias("k"))
+    role = F.struct("digest", "component", "k", F.pmod(F.xxhash64("digest"), F.col("k")).cast("int").alias("block"))
+    roles = placed.join(blocks, "component").groupBy(F.col("rep").alias("doc_id")).agg(F.collect_list(role).alias("roles"))
+    roles = materialize(roles, "roles")
+    wanted = F.broadcast(roles) if roles.count() <= MOST_BROADCAST else roles
+    names = ["component", "low", "high", "block", "digest", "s"]
+    types = [pa.int64(), pa.int32(), pa.int32(), pa.int32(), pa.binary(), pa.binary()]
+
+    def sets(stream):
+        for batch in stream:
+            for part, texts in B.pieces(batch):
+                rows, held = [], 0
+                for roles, s in zip(part.column("roles").to_pylist(), shingle_sets(texts, n)):
+                    data = s.tobytes()
+                    digest = hashlib.blake2b(data, digest_size=16).digest()
+                    for r in roles:
+                        for other in range(r["k"]) if r["digest"] == digest else ():  # an id can have several rows
+                            rows.append((r["component"], min(r["block"], other), max(r["block"], other), r["block"], digest, data))
+                            held += len(data)
+                            if held > 1 << 24:
+                                yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows), types)], names)
+                                rows, held = [], 0
+                if rows:
+                    yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows), types)], names)
+
+    def pairs_of(cell, low, high):
+        x = [(d, s) for d, (b, s) in cell.items() if b == low]
+        y = x if low == high else [(d, s) for d, (b, s) in cell.items() if b == high]
+        if not x or not y:
+            return []
+        size_x, size_y = (np.array([len(s) for _, s in z]) for z in (x, y))
+        same = shared_counts([s for _, s in x], [s for _, s in y])
+        ok = 100 * same >= percent * (size_x[:, None] + size_y[None, :] - same)
+        if low == high:
+            ok = np.triu(ok, 1)
+        return [(*sorted((x[i][0], y[j][0])), int(same[i, j])) for i, j in zip(*(z.tolist() for z in np.nonzero(ok)))]
+
+    def compare(stream):
+        def batch_of(rows):
+            return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows) if rows else [[]] * 3, (pa.binary(), pa.binary(), pa.int64()))], ["x", "y", "n_shared"])
+
+        key, cell = None, {}
+        for batch in stream:
+            out = []
+            for c, low, high, block, digest, s in zip(*(batch.column(c).to_pylist() for c in names[:5]), batch.column("s")):
+                if (c, low, high) != key:
+                    out += pairs_of(cell, *key[1:]) if key else []
+                    key, cell = (c, low, high), {}
+                cell[digest] = block, np.frombuffer(s.as_py(), np.uint64)
+            yield batch_of(out)
+        yield batch_of(pairs_of(cell, *key[1:]) if key else [])
+
+    cells = d.join(wanted, "doc_id").select("text", "roles").mapInArrow(sets, "component long, low int, high int, block int, digest binary, s binary")
+    cells = cells.repartition("component", "low", "high").sortWithinPartitions("component", "low", "high")
+    pairs = materialize(cells.mapInArrow(compare, "x binary, y binary, n_shared long"), "linked-sets")
+
+    several = members.groupBy("doc_id").agg(F.count("*").alias("k")).where("k > 1").select("doc_id")
+    several = materialize(several, "several-sets")
+    many = members.join(several, "doc_id", "left_semi")
+    sizes = members.join(several, "doc_id", "left_anti").groupBy(F.col("digest").alias("other")).agg(F.count("*").alias("size"))
+    around = pairs.select(F.col("x").alias("digest"), F.col("y").alias("other")).union(pairs.select("y", "x")).union(heads.select("digest", "digest"))
+
+    def reach(near: DataFrame, key: str) -> DataFrame:
+        """Documents in the sets near to a key, without the one that asks; those with several sets count once."""
+        once = near.join(sizes, "other").groupBy(key).agg(F.sum("size").alias("once"))
+        again = near.join(many.select(F.col("digest").alias("other"), F.col("doc_id").alias("who")), "other").select(key, "who").distinct().groupBy(key).agg(F.count("*").alias("again"))
+        total = F.coalesce("once", F.lit(0)) + F.coalesce("again", F.lit(0)) - 1
+        return once.join(again, key, "full").select(key, total.alias(f"by_{key}"))
+
+    of_set = reach(around, "digest")
+    of_document = reach(many.join(around, "digest").select("doc_id", "other").distinct(), "doc_id")
+    rows = found.select("doc_id", F.col("n").cast("long").alias("n_shingles"), "digest")
+    rows = rows.join(heads.join(of_set, "digest"), "digest", "left").join(of_document, "doc_id", "left")
+    has = F.col("doc_id").isNotNull()
+    n_links = F.when(has, F.coalesce("by_doc_id", "by_digest", F.lit(0))).otherwise(0).cast("long")
+    rows = rows.select("doc_id", "n_shingles", F.lower(F.hex("digest")).alias("set_id"), F.when(has, F.coalesce("rep", "doc_id")).alias("same_as"), n_links.alias("n_links"))
+    end = lambda c, name: heads.select(F.col("digest").alias(c), F.col("rep").alias(name))
+    named = pairs.join(end("x", "a"), "x").join(end("y", "b"), "y")
+    return rows, named.select(F.lower(F.hex("x")).alias("set_a"), F.lower(F.hex("y")).alias("set_b"), "a", "b", "n_shared")
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -279,6 +404,17 @@ def query(spark: SparkSession, sf_dir: str) -> DataFrame:
     return near_components(spark.read.parquet(f"{sf_dir}/documents.parquet"), 4, 85)
 
 
+def links_query(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """op9: every document's representative and number of links, at 4-word shingles and 85 %."""
+    return near_links(spark.read.parquet(f"{sf_dir}/documents.parquet"), 4, 85)[0].select("doc_id", "n_shingles", "same_as", "n_links")
+
+
+def pairs_query(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """op9: all linked pairs of different sets, each by its smallest document, at 4-word shingles and 85 %."""
+    pairs = near_links(spark.read.parquet(f"{sf_dir}/documents.parquet"), 4, 85)[1]
+    return pairs.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b"), "n_shared")
+
+
 SQL = r"""
 WITH RECURSIVE w AS MATERIALIZED (
   SELECT doc_id, list_filter(string_split_regex(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[\x20\x09-\x0D]+'), lambda x: x <> '') AS w
@@ -300,3 +436,13 @@ WITH RECURSIVE w AS MATERIALIZED (
 SELECT s.doc_id, len(s.s)::BIGINT AS n_shingles, least(s.doc_id, coalesce((SELECT min(b) FROM r WHERE r.a = s.doc_id), s.doc_id)) AS component_id
 FROM s
 """
+
+#: The join's sets and links (both ways, with the elements shared), without the closure.
+_LINKS = SQL[: SQL.index("), l AS MATERIALIZED")].replace("WITH RECURSIVE", "WITH") + """), l AS MATERIALIZED (
+  SELECT a, b, k FROM o WHERE 100 * k >= 85 * (n + m - k) UNION ALL SELECT b, a, k FROM o WHERE 100 * k >= 85 * (n + m - k)
+), e AS MATERIALIZED (
+  SELECT doc_id, CASE WHEN len(s) = 0 THEN doc_id ELSE min(doc_id) OVER (PARTITION BY list_sort(s)) END AS same_as FROM s
+)
+"""
+LINKS_SQL = f"""{_LINKS}SELECT s.doc_id, len(s.s)::BIGINT AS n_shingles, same_as, (SELECT count(*) FROM l WHERE l.a = s.doc_id) AS n_links FROM s JOIN e USING (doc_id)"""
+PAIRS_SQL = f"""{_LINKS}SELECT a, b, k AS n_shared FROM l JOIN e x ON x.doc_id = a AND x.same_as = a JOIN e y ON y.doc_id = b AND y.same_as = b WHERE a < b"""

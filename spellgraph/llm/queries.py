@@ -15,6 +15,8 @@ QUERIES = {
     "op7_line_windows": lines.query,
     "op8_winnowing": fingerprints.query,
     "op9_jaccard_components": near.query,
+    "op9_jaccard_links": near.links_query,
+    "op9_jaccard_pairs": near.pairs_query,
     "op10_warc_segments": warc.query,
     "pipeline": corpus_pipeline.run,
 }
@@ -23,5 +25,7 @@ ORACLES = {
     "op6_benchmark_windows": decontaminate.SQL,
     "op7_line_windows": lines.SQL,
     "op9_jaccard_components": near.SQL,
+    "op9_jaccard_links": near.LINKS_SQL,
+    "op9_jaccard_pairs": near.PAIRS_SQL,
     "op10_warc_segments": warc.SQL,
 }

@@ -358,3 +358,30 @@ def test_warc_repeated_and_null_ids_over_segments(spark, tmp_path):
     by = {r.id: r for r in back}
     assert len(by) == len(rows) and all(r.complete for r in back)
     assert all(by[r.refers_to].record_type == "response" and by[r.refers_to].payload_digest == r.payload_digest for r in back if r.refers_to)
+
+
+@pytest.mark.parametrize("block", [4, 256])
+def test_near_links(spark, odd, monkeypatch, block):
+    monkeypatch.setattr(near, "BLOCK", block)
+    monkeypatch.setattr(near, "COLUMNS", 64)
+    rng = random.Random(10)
+    base = words(rng, 120, 3000).split()
+    family = [" ".join(f"n{rng.random()}" if rng.random() < 0.008 else w for w in base) for _ in range(25)]
+    texts = [*odd, *family, *(" ".join(base[k : k + 100]) for k in range(0, 20, 3)), *family[:3]]
+    rows = [(k, t) for k, t in enumerate(texts)] + [(20, texts[40]), (21, texts[5]), (21, texts[5]), (22, "no other text has these words"), (None, texts[5]), (None, None)]
+    sets = []
+    for _, t in rows:
+        w = re.sub("[A-Z]", lambda m: m[0].lower(), t or "").encode().split()
+        sets.append(frozenset({tuple(w[i : i + 4]) for i in range(len(w) - 3)} if len(w) >= 4 else {tuple(w)} if w else ()))
+    alike = lambda x, y: x and y and 100 * len(x & y) >= 85 * len(x | y)
+    linked = {i: {j for (j, _), y in zip(rows, sets) if j not in (None, i) and any(alike(x, y) for (k, _), x in zip(rows, sets) if k == i)} for i, _ in rows if i is not None}
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    members, pairs = (x.collect() for x in near.near_links(docs, 4, 85))
+    same = {x: min(i for (i, _), y in zip(rows, sets) if x == y and i is not None) for (i, _), x in zip(rows, sets) if i is not None}
+    want = [(i, len(x), None if i is None else same[x] if x else i, len(linked.get(i, ()))) for (i, _), x in zip(rows, sets)]
+    order = lambda x: sorted(x, key=repr)
+    assert order((r.doc_id, r.n_shingles, r.same_as, r.n_links) for r in members) == order(want)
+    own = [x for x in same if x]
+    expected = [(*sorted((same[x], same[y])), len(x & y)) for k, x in enumerate(own) for y in own[:k] if alike(x, y)]
+    assert order((*sorted((r.a, r.b)), r.n_shared) for r in pairs) == order(expected) and len(expected) > 40
+    assert all(x.count() == 0 for x in near.near_links(docs.limit(0), 4, 85))
