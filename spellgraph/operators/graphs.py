@@ -193,7 +193,7 @@ def from_msa(rows: DataFrame, alphabet: str, gap: str = "-") -> SequenceGraph:
 def star_msa(family: DataFrame) -> DataFrame:
     """(family, seq_id, col, ch): members (family, seq_id, seq) aligned to their first one, insertions kept in columns of their own.
 
-    Column numbers are centre position times 64 plus place in an insertion; longer insertions than 63 are cut to it.
+    Column numbers leave room behind each centre position for the longest insertion there, so every character has a column.
     """
 
     def one(key, t):
@@ -203,18 +203,18 @@ def star_msa(family: DataFrame) -> DataFrame:
 
         t = t.sort_values("seq_id")
         centre = t.seq.iloc[0]
-        out = []
+        out, longest = [], [0] * (len(centre) + 1)
         for seq_id, seq in zip(t.seq_id, t.seq):
             pos, place = 0, 0
             for op, ch in path_of(centre, seq):
-                if op == "I":
-                    place += 1
-                    if place < 64:
-                        out.append((key[0], seq_id, pos * 64 + place, ch))
-                else:
-                    pos, place = pos + 1, 0
-                    out.append((key[0], seq_id, pos * 64, ch))
-        return pd.DataFrame(out, columns=["family", "seq_id", "col", "ch"])
+                pos, place = (pos, place + 1) if op == "I" else (pos + 1, 0)
+                longest[pos] = max(longest[pos], place)
+                out.append((key[0], seq_id, pos, place, ch))
+        first = [0]
+        for room in longest:
+            first.append(first[-1] + 1 + room)
+        rows = [(family, seq_id, first[pos] + place, ch) for family, seq_id, pos, place, ch in out]
+        return pd.DataFrame(rows, columns=["family", "seq_id", "col", "ch"])
 
     return family.groupBy("family").applyInPandas(one, "family long, seq_id long, col long, ch string")
 

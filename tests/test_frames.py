@@ -112,6 +112,18 @@ def test_msa_and_reads(spark):
     assert rows(e.edges, "src", "dst") == [(1, 2), (2, 1)]
 
 
+def test_msa_keeps_long_insertions(spark):
+    inserted = "".join("abcde"[(k * k + k // 7) % 5] for k in range(150))
+    texts = ["abcdeabcde", "abcde" + inserted + "abcde", inserted[:70] + "abcdeabcde", "abcdeabcde" + inserted[:90], "abde" + inserted[20:] + "bcde"]
+    m = graphs.star_msa(spark.createDataFrame([(1, k, t) for k, t in enumerate(texts)], "family long, seq_id long, seq string"))
+    spelled = {}
+    for r in sorted(m.where("ch <> '-'").collect(), key=lambda r: (r.seq_id, r.col)):
+        spelled[r.seq_id] = spelled.get(r.seq_id, "") + r.ch
+    assert spelled == dict(enumerate(texts))
+    g = graphs.from_msa(m.selectExpr("seq_id", "col", "ch"), "abcde")
+    assert rows(alignment.align_best(g, spark.createDataFrame(list(enumerate(texts)), READS)), "read_id", "score") == [(k, 0) for k in range(len(texts))]
+
+
 def test_planner_chooses_by_size(spark):
     g, _ = random_graph(spark, 2)
     r = spark.createDataFrame([(1, "abc")], READS)
