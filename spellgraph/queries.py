@@ -139,6 +139,49 @@ def _merge(spark, sf):
     return relational.merge_columns(p.where("slice < 2").join(whole, "item_id"), ["item_id"], 30)
 
 
+ALL_PAIRS = f"""{STEPS}, v AS (SELECT item_id, row, sum(step) OVER (PARTITION BY item_id ORDER BY row)::INT AS score FROM steps UNION ALL SELECT DISTINCT item_id, 0, 0 FROM steps
+), lengths AS (SELECT item_id, max(row) AS n FROM v GROUP BY item_id
+), pairs AS (SELECT item_id, s::INT AS slice FROM lengths, LATERAL (SELECT unnest(range(0, (n - 1) // 30)) AS s)
+), beside AS (SELECT item_id, slice, (t.row - 30 * slice)::INT AS row, t.score AS a, u.score AS b
+  FROM pairs JOIN v t USING (item_id) JOIN v u USING (item_id) WHERE t.row BETWEEN 30 * slice AND 30 * slice + 30 AND u.row = t.row + 30)"""
+
+
+def _slice_pairs(spark, sf):
+    """(item_id, slice, later, before, vp, vn, height): every slice of 30 rows beside the next one; both as high as the lower one."""
+    p = bits.pack(_steps(spark, sf), ["item_id"], 30).withColumn("height", F.col("last") - F.col("slice") * 30)
+    side = lambda later: p.select("item_id", (F.col("slice") - later).alias("slice"), F.lit(later).alias("later"), "before", "vp", "vn", "height")
+    own = Window.partitionBy("item_id", "slice")
+    pairs = side(0).union(side(1)).withColumn("n", F.count("*").over(own)).withColumn("height", F.min("height").over(own)).where("n = 2")
+    below = F.call_function("shiftleft", F.lit(1).cast("long"), F.col("height").cast("int")) - 1
+    return pairs.select("item_id", "slice", "later", "before", F.col("vp").bitwiseAND(below).alias("vp"), F.col("vn").bitwiseAND(below).alias("vn"), "height")
+
+
+@query("merge_columns_all", f"WITH {ALL_PAIRS} SELECT item_id, slice, row, least(a, b)::INT AS score FROM beside")
+def _merge_all(spark, sf):
+    merged = relational.merge_columns(_slice_pairs(spark, sf), ["item_id", "slice", "height"], 30)
+    return merged.where("row <= height").select("item_id", "slice", "row", "score")
+
+
+@query("changed_min_all", f"WITH {ALL_PAIRS} SELECT item_id, slice, min(b) AS low FROM beside WHERE b < a AND row > 0 GROUP BY ALL")
+def _changed_all(spark, sf):
+    import numpy as np
+    import pyarrow as pa
+
+    from spellgraph.kernels import word
+
+    pick = lambda s, c: F.max(F.when(F.col("later") == s, F.col(c))).alias(f"{c}{s}")
+    both = _slice_pairs(spark, sf).groupBy("item_id", "slice").agg(*(pick(s, c) for s in (0, 1) for c in ("before", "vp", "vn")))
+
+    def run(stream):
+        for batch in stream:
+            old, new = (tuple(batch.column(f"{c}{s}").to_numpy().astype(t) for c, t in (("before", np.int32), ("vp", np.uint64), ("vn", np.uint64))) for s in (0, 1))
+            low = word.changed_min(old, word.merge_min(old, new, 30, "chunked"), 30, "local_minima")
+            keep = pa.array(low != word.NEVER)
+            yield pa.RecordBatch.from_arrays([batch.column("item_id").filter(keep), batch.column("slice").filter(keep), pa.array(low, pa.int32()).filter(keep)], ["item_id", "slice", "low"])
+
+    return both.mapInArrow(run, "item_id long, slice int, low int")
+
+
 @query("changed_min", f"WITH {PAIRED_COLUMNS} SELECT item_id, min(b) AS low FROM t JOIN u USING (item_id, r) JOIN full_items USING (item_id) WHERE b < a AND r > 0 GROUP BY item_id")
 def _changed(spark, sf):
     import numpy as np
@@ -392,6 +435,27 @@ def _dijkstra(spark, sf):
     return _cyclic(spark, sf, "dijkstra").where("score <= 2")
 
 
+#: The same without a bound on the score: every read at every node. No SQL, the closure is too slow.
+@query("align_scores_cyclic_all")
+def _scores_all(spark, sf):
+    return _cyclic(spark, sf, mode="cyclic")
+
+
+@query("align_scores_condensed_all")
+def _condensed_all(spark, sf):
+    return _cyclic(spark, sf, mode="condensed", w=3, merge="chunked", changed="local_minima")
+
+
+@query("cellwise_scores_all")
+def _cellwise_all(spark, sf):
+    return _cyclic(spark, sf, "cellwise")
+
+
+@query("dijkstra_scores_all")
+def _dijkstra_all(spark, sf):
+    return _cyclic(spark, sf, "dijkstra")
+
+
 @query("align_relational", f"WITH RECURSIVE {NATION_CHARS}, {SNP_SQL}, {NAMES}, {FULL_CLOSURE} SELECT read_id, node_id::BIGINT AS node_id, score FROM scores")
 def _relational(spark, sf):
     return relational.align_scores(_kept(_region_graph(spark, sf)), _name_reads(spark, sf), w=12)

@@ -11,6 +11,7 @@ from spellgraph.operators import alignment, graphs, reads, topology
 from spellgraph.operators.components import components
 from spellgraph.plans import planner, relational
 from spellgraph.schema import EDGES, NODES, READS, SequenceGraph
+from spellgraph.session import fresh_path
 
 SF = "/root/testdata/sf0.001"
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
@@ -124,6 +125,45 @@ def test_msa_keeps_long_insertions(spark):
     assert rows(alignment.align_best(g, spark.createDataFrame(list(enumerate(texts)), READS)), "read_id", "score") == [(k, 0) for k in range(len(texts))]
 
 
+def test_all_slices_of_all_items(spark, duck):
+    whole, cut = (entry.queries()[n](spark, SF) for n in ("merge_columns_all", "merge_columns"))
+    assert whole.where("slice > 1").count() > 0 and whole.count() > cut.count()
+    assert not cut.join(whole.where("slice = 0"), ["item_id", "row", "score"], "left_anti").count()
+    item = "'" + "ab cde fgh iou " * 3 + "'"  # 45 characters: the second slice is half a slice
+    spark.sql(f"SELECT 1L AS item_id, {item} AS text").write.mode("overwrite").parquet(path := f"{fresh_path(spark, 'short')}/benchmark.parquet")
+    short = entry.queries()["merge_columns_all"](spark, path.rsplit("/", 1)[0]).collect()
+    assert sorted(r.row for r in short) == list(range(16))
+
+
+def test_all_scores_of_cyclic_graphs(spark, monkeypatch):
+    """Every read at every node, against rows of the recurrence relaxed until nothing changes."""
+    seqs = ["cepsv" * 4, "ccccccccvvvv", "vspec", "p"]
+    monkeypatch.setattr(queries, "day_strings", lambda *_: spark.createDataFrame([(t,) for t in seqs], "seq string"))
+    g = queries.event_graph(spark, SF, 4, 3)
+    monkeypatch.setattr(queries, "event_graph", lambda *_: g)
+    label = {r.node_id: r.label for r in g.nodes.collect()}
+    edges = [(r.src, r.dst) for r in g.edges.collect()]
+    number = {r.seq: r.read_id for r in queries.numbered(queries.day_strings()).collect()}
+    want = []
+    for t in seqs:
+        above = dict.fromkeys(label, 0)
+        for r, ch in enumerate(t):
+            now = {v: min(above[v] + 1, r + (label[v] != ch)) for v in label}
+            for a, b in edges:
+                now[b] = min(now[b], above[a] + (label[b] != ch))
+            changed = True
+            while changed:
+                changed = False
+                for a, b in edges:
+                    if now[a] + 1 < now[b]:
+                        now[b], changed = now[a] + 1, True
+            above = now
+        want += [(number[t], v, c) for v, c in above.items()]
+    assert max(c for _, _, c in want) > 2
+    for name in ("align_scores_cyclic_all", "align_scores_condensed_all", "cellwise_scores_all", "dijkstra_scores_all"):
+        assert rows(entry.queries()[name](spark, SF), "read_id", "node_id", "score") == sorted(want), name
+
+
 def test_planner_chooses_by_size(spark):
     g, _ = random_graph(spark, 2)
     r = spark.createDataFrame([(1, "abc")], READS)
