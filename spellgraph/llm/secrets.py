@@ -4,7 +4,9 @@ A token of letters, digits and symbols gets the smallest alphabet that holds it.
 its chi-squared statistic, its number of runs above and below the middle symbol and the correlation of neighbours would each
 have a known law; the three p-values are combined. Random tokens spread evenly over [0, 1], written ones gather near 0. For each
 alphabet and class of length, over all documents, the evenly spread part is estimated from the upper half, and the lowest
-threshold is taken at which the others stay a small share of what passes.
+threshold is taken at which the others stay a small share of what passes. Classes of few tokens are judged together.
+
+A run of such characters is also taken apart at its separators, so a key inside a path or an address is tested by itself.
 """
 
 from __future__ import annotations
@@ -29,7 +31,10 @@ LEAST_ASSIGNED = 6
 KINDS = ("assign", "access", "hex", "random")
 
 #: Characters of a candidate token, and its least length.
-TOKEN = re.compile(r"[A-Za-z0-9+/_-]{20,}={0,2}")
+LEAST = 12
+TOKEN = re.compile(rf"[A-Za-z0-9+/_-]{{{LEAST},}}={{0,2}}")
+#: Parts of a token, each tested beside the whole: by the separators of paths, of names, and by all of them.
+PARTS = [re.compile(rf"[{c}]{{{LEAST},}}={{0,2}}") for c in ("A-Za-z0-9_-", "A-Za-z0-9+/", "A-Za-z0-9")]
 #: Alphabets by name, smallest first; a token needs a digit and a letter.
 ALPHABETS = {
     "hex": "0123456789abcdef",
@@ -45,7 +50,9 @@ _SETS = [(name, frozenset(a), {c: k for k, c in enumerate(a)}) for name, a in AL
 #: Accepted share of tokens that aren't random among those that pass, and cells into which p-values are counted.
 FALSE_SHARE, CELLS = 0.05, 64
 #: Lower ends of the length classes.
-LENGTHS = (20, 24, 32, 40, 64, 128)
+LENGTHS = (12, 16, 20, 24, 32, 40, 64, 128)
+#: A class of fewer tokens is sparse: all sparse ones share a threshold.
+SPARSE = 64
 
 
 def base_spans(text: str) -> list[tuple[str, int, int]]:
@@ -111,13 +118,15 @@ def length_class(n: int) -> int:
 
 
 def candidates(text: str) -> list[tuple[int, int, str, int, int]]:
-    """(start, end, encoding, length class, cell of the combined p-value) of the tokens that the battery takes."""
+    """(start, end, encoding, length class, cell of the combined p-value) of the tokens that the battery takes, and of their parts."""
     out = []
     for m in TOKEN.finditer(text):
-        token = m.group()
-        name = encoding(token)
-        if name:
-            out.append((m.start(), m.end(), name, length_class(len(token)), min(CELLS - 1, int(combined(battery(token, name)) * CELLS))))
+        spans = {m.span(), *(x.span() for part in PARTS for x in part.finditer(text, *m.span()))}
+        for lo, hi in sorted(spans):
+            token = text[lo:hi]
+            name = encoding(token)
+            if name:
+                out.append((lo, hi, name, length_class(len(token)), min(CELLS - 1, int(combined(battery(token, name)) * CELLS))))
     return out
 
 
@@ -143,28 +152,35 @@ def thresholds(scanned: DataFrame) -> DataFrame:
     """(alphabet, length, cell): the lowest cell from which tokens pass. Tables of at most alphabets x lengths x CELLS rows.
 
     In a class, tokens above the middle estimate how many random ones each cell holds; what a tail of cells holds beyond that
-    counts as false.
+    counts as false. Sparse classes are one group; a class of whose group nothing passes has CELLS.
     """
     t = scanned.select(F.explode("found").alias("f")).groupBy("f.alphabet", "f.length", "f.cell").agg(F.count("*").alias("n"))
-    group = Window.partitionBy("alphabet", "length")
+    few = F.sum("n").over(Window.partitionBy("alphabet", "length")) < SPARSE
+    t = t.withColumn("g", F.when(few, "sparse").otherwise(F.concat_ws(":", "alphabet", "length")))
+    classes = t.select("alphabet", "length", "g").distinct()
+    t = t.groupBy("g", "cell").agg(F.sum("n").alias("n"))
+    group = Window.partitionBy("g")
     t = t.withColumn("even", F.sum(F.when(F.col("cell") >= CELLS // 2, F.col("n")).otherwise(0)).over(group) / (CELLS - CELLS // 2))
     t = t.withColumn("passing", F.sum("n").over(group.orderBy(F.desc("cell"))))
     false = F.greatest(F.lit(0.0), F.col("passing") - F.col("even") * (CELLS - F.col("cell")))
-    return t.where((false <= FALSE_SHARE * F.col("passing")) & (F.col("cell") >= 1)).groupBy("alphabet", "length").agg(F.min("cell").alias("least"))
+    least = t.where((false <= FALSE_SHARE * F.col("passing")) & (F.col("cell") >= 1)).groupBy("g").agg(F.min("cell").alias("least"))
+    return classes.join(least, "g", "left").select("alphabet", "length", F.coalesce("least", F.lit(CELLS)).alias("least"))
 
 
 def find_secrets(docs: DataFrame, id_col: str = "doc_id", text: str = "text") -> DataFrame:
     """Per row of docs: doc_id, n_assign, n_access, n_hex, base_sha256, spans (all, joined), n_random.
 
     Null and empty texts have no spans; repeated rows are reported each; other columns aren't read. Spans of the battery that
-    lie inside a pattern's span are left out. Scan results, without texts, are written once to the shared folder.
+    lie inside a pattern's span, or inside another that passes, are left out. Scan results, without texts, are written once to the shared folder.
     """
     scanned = materialize(scan(docs, id_col, text), "secrets")
     least = thresholds(scanned)
     limits = least.agg(F.map_from_entries(F.collect_list(F.struct(F.concat_ws(":", "alphabet", "length").alias("k"), F.col("least").alias("v")))).alias("limits"))
     d = scanned.crossJoin(F.broadcast(limits))  # one row
     passing = F.filter("found", lambda f: f["cell"] >= F.coalesce(F.element_at("limits", F.concat_ws(":", f["alphabet"], f["length"])), F.lit(CELLS)))
-    new = F.filter(passing, lambda f: ~F.exists("base", lambda b: (b["s"] <= f["s"]) & (f["e"] <= b["e"])))
+    d = d.withColumn("passing", passing)
+    wider = lambda f: F.exists("passing", lambda o: (o["s"] <= f["s"]) & (f["e"] <= o["e"]) & (o["e"] - o["s"] > f["e"] - f["s"]))
+    new = F.filter("passing", lambda f: ~F.exists("base", lambda b: (b["s"] <= f["s"]) & (f["e"] <= b["e"])) & ~wider(f))
     d = d.withColumn("random", F.transform(new, lambda f: F.struct(F.lit("random").alias("kind"), f["s"].alias("s"), f["e"].alias("e"))))
 
     def joined(spans):

@@ -385,3 +385,23 @@ def test_near_links(spark, odd, monkeypatch, block):
     expected = [(*sorted((same[x], same[y])), len(x & y)) for k, x in enumerate(own) for y in own[:k] if alike(x, y)]
     assert order((*sorted((r.a, r.b)), r.n_shared) for r in pairs) == order(expected) and len(expected) > 40
     assert all(x.count() == 0 for x in near.near_links(docs.limit(0), 4, 85))
+
+
+def test_secrets_inside_paths_short_and_sparse(spark):
+    rng = random.Random(30)
+    key = lambda n: "".join(rng.choice("0123456789ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz") for _ in range(n))
+
+    def caught(cases):
+        rows = {r.doc_id: r for r in secrets.find_secrets(make(spark, [f"see {a}{k} here" for a, k in cases])).collect()}
+        spans = {i: [tuple(map(int, x.split(":")[1:])) for x in r.spans.split(",") if x.startswith("random:")] for i, r in rows.items()}
+        return [any(lo <= 4 + len(a) and 4 + len(a) + len(k) <= hi for lo, hi in spans[i]) for i, (a, k) in enumerate(cases)], rows
+
+    found, rows = caught([("https://h/v1/my-app/", key(40)) for _ in range(80)])
+    assert sum(found) >= 70 and all(r.n_random <= 1 for r in rows.values())
+    assert sum(caught([("", key(16)) for _ in range(80)])[0]) >= 65  # a few of 16 have no digit
+    sparse = [("", key(n)) for n in (20, 28, 36, 50, 90, 140) for _ in range(12)]
+    written = [("", "the1" * n) for n in (5, 7, 9, 12, 22)]
+    found = caught(sparse + written)[0]
+    assert sum(found[: len(sparse)]) >= 65 and not any(found[len(sparse) :])
+    one_each = [(x, k) for x, k in zip([""] * 6, map(key, (20, 28, 36, 50, 90, 140)))]
+    assert len(secrets.thresholds(secrets.scan(make(spark, [k for _, k in one_each]))).select("least").distinct().collect()) == 1
