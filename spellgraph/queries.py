@@ -478,7 +478,8 @@ def _best(spark, sf):
 @query("align_halo", f"WITH RECURSIVE {NATION_CHARS}, {SNP_SQL}, {NAMES}, {FULL_CLOSURE}, {BEST_SQL}")
 def _halo(spark, sf):
     g, r = _region_graph(spark, sf), _name_reads(spark, sf)
-    return planner.align_best(g, r, plan=planner.Plan("halo", 23, "tiles of 16 ids"), tile_nodes=16)
+    longest = r.agg(F.max(F.length("seq"))).first()[0] or 1
+    return planner.align_best(g, r, plan=planner.Plan("halo", 2 * longest - 1, "tiles of 16 ids"), tile_nodes=16)
 
 
 @query("topk_ends", f"WITH RECURSIVE {NATION_CHARS}, {SNP_SQL}, {NAMES}, {FULL_CLOSURE} SELECT read_id, node_id::BIGINT AS node_id, score, rank::INT AS rank FROM (SELECT *, row_number() OVER (PARTITION BY read_id ORDER BY score, node_id) AS rank FROM scores) WHERE rank <= 3")

@@ -164,6 +164,15 @@ def test_all_scores_of_cyclic_graphs(spark, monkeypatch):
         assert rows(entry.queries()[name](spark, SF), "read_id", "node_id", "score") == sorted(want), name
 
 
+def test_halo_query_takes_long_reads(spark, monkeypatch):
+    text = "".join(r.r_name for r in spark.read.parquet(f"{SF}/region.parquet").orderBy("r_regionkey").collect())
+    g = queries._kept(graphs.linear(spark.createDataFrame([(0, text.lower())], "id long, text string")))
+    reads_ = spark.createDataFrame([(1, text.lower()[2:34]), (2, "asia")], READS)
+    monkeypatch.setattr(queries, "_region_graph", lambda *_: g)
+    monkeypatch.setattr(queries, "_name_reads", lambda *_: reads_)
+    assert rows(entry.queries()["align_halo"](spark, SF), "read_id", "score") == rows(alignment.align_best(g, reads_), "read_id", "score")
+
+
 def test_planner_chooses_by_size(spark):
     g, _ = random_graph(spark, 2)
     r = spark.createDataFrame([(1, "abc")], READS)
