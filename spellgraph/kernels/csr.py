@@ -7,6 +7,8 @@ from functools import cached_property
 
 import numpy as np
 
+from spellgraph.kernels import walk
+
 
 @dataclass
 class Csr:
@@ -90,6 +92,10 @@ class Csr:
     def acyclic(self) -> bool:
         return all(len(r) == 1 and r[0] not in self.heads[r[0]] for r in self.regions)
 
+    @cached_property
+    def program(self) -> walk.Program:
+        return walk.compiled(self.heads, self.tails, self.regions)
+
     @cached_property
     def levels(self) -> np.ndarray:
         """Longest path from a source, in edges between regions."""

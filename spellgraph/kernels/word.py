@@ -63,7 +63,8 @@ def encode(values: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
 
 def score_at(before, vp, vn, row):
     """Value at a row, by counting bits up to it."""
-    below = np.where(np.asarray(row) >= 64, ~U(0), (ONE << np.asarray(row, U)) - ONE)
+    row = np.asarray(row, U)
+    below = np.where(row == 0, U(0), ~U(0) >> (U(64) - np.maximum(row, ONE)))
     return before + np.bitwise_count(vp & below).astype(np.int32) - np.bitwise_count(vn & below).astype(np.int32)
 
 
@@ -77,23 +78,56 @@ def _bytes(x: np.ndarray) -> np.ndarray:
     return np.ascontiguousarray(x).astype("<u8").view(np.uint8).reshape(len(x), 8)
 
 
+#: The lowest and the highest bit of every byte, and numbers that bring a byte's sign around 64 to its highest bit.
+_LOW, _HIGH, _UP, _TOP = (U(x * 0x0101010101010101) for x in (0x01, 0x80, 0x3F, 0xBF))
+_EIGHTS = [U(k) for k in range(8)]
+_scratch: dict[int, list[np.ndarray]] = {}
+
+
 def _sides(a, b) -> tuple[np.ndarray, np.ndarray]:
     """Masks of the rows where column b is smaller than column a, and where a is smaller, found for a row of every eight-row chunk
-    at a time."""
-    pa, na, pb, nb = _bytes(a[1]), _bytes(a[2]), _bytes(b[1]), _bytes(b[2])
-    count = lambda x: np.bitwise_count(x).astype(np.int16)
-    gain = count(pa) - count(na) - count(pb) + count(nb)
-    start = np.asarray(a[0], np.int32) - np.asarray(b[0], np.int32)
+    at a time: a word holds the differences of eight chunks as bytes around 64."""
+    pa, na, pb, nb = a[1], a[2], b[1], b[2]
+    lanes = len(pa)
+    if lanes not in _scratch:
+        _scratch.clear()
+        _scratch[lanes] = [np.empty(lanes, U) for _ in range(6)]
+    d, s, rise, fall, rise2, fall2 = _scratch[lanes]
+    count = lambda x: np.bitwise_count(_bytes(x))
+    gain = (count(pa) + count(nb)).view(np.int8) - (count(na) + count(pb)).view(np.int8)
+    start = np.clip(np.asarray(a[0], np.int32) - np.asarray(b[0], np.int32), -1000, 1000).astype(np.int16)
     # above a chunk only the sign matters beyond what eight rows can change
-    d = np.clip(start[:, None] + np.cumsum(gain, axis=1, dtype=np.int32) - gain, -17, 17).astype(np.int8)
-    less, more = np.zeros((len(d), 8), np.uint8), np.zeros((len(d), 8), np.uint8)
-    one = np.uint8(1)
-    for t in map(np.uint8, range(8)):
-        d += (((pa >> t) & one) + ((nb >> t) & one)).view(np.int8)
-        d -= (((na >> t) & one) + ((pb >> t) & one)).view(np.int8)
-        less |= (d > 0).view(np.uint8) << t
-        more |= (d < 0).view(np.uint8) << t
-    return less.view("<u8").ravel().astype(U, copy=False), more.view("<u8").ravel().astype(U, copy=False)
+    above = np.empty((lanes, 8), np.int16)
+    above[:, 0] = start
+    np.cumsum(gain[:, :7], axis=1, dtype=np.int16, out=above[:, 1:])
+    above[:, 1:] += start[:, None]
+    np.add(np.clip(above, -17, 17, out=above), 64, out=above)
+    np.copyto(d, above.astype(np.uint8).view("<u8").ravel())
+    # a row's difference goes up where a rises or b falls, by two where both; rises and falls exclude each other
+    np.bitwise_and(pa, np.invert(pb, out=s), out=rise)
+    np.bitwise_and(nb, np.invert(na, out=s), out=rise2)
+    np.bitwise_and(pb, np.invert(pa, out=s), out=fall)
+    np.bitwise_and(na, np.invert(nb, out=s), out=fall2)
+    less, more = np.zeros(lanes, U), np.zeros(lanes, U)
+    for t in range(8):
+        for x in (rise, rise2):
+            np.right_shift(x, _EIGHTS[t], out=s)
+            np.bitwise_and(s, _LOW, out=s)
+            np.add(d, s, out=d)
+        for x in (fall, fall2):
+            np.right_shift(x, _EIGHTS[t], out=s)
+            np.bitwise_and(s, _LOW, out=s)
+            np.subtract(d, s, out=d)
+        back = _EIGHTS[7 - t]
+        np.add(d, _UP, out=s)
+        np.bitwise_and(s, _HIGH, out=s)
+        np.right_shift(s, back, out=s)
+        np.bitwise_or(less, s, out=less)
+        np.subtract(_TOP, d, out=s)
+        np.bitwise_and(s, _HIGH, out=s)
+        np.right_shift(s, back, out=s)
+        np.bitwise_or(more, s, out=more)
+    return less, more
 
 
 def merge_chunked(a, b, w: int = 64):
