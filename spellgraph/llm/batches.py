@@ -11,7 +11,8 @@ import pyarrow.compute  # noqa: F401
 #: Bytes of text that one vectorised step takes at a time (a single longer text is a step of its own).
 STEP_BYTES = 1 << 20
 
-_ODD = 0x9E3779B97F4A7C15 | 1
+_ODD = 0x9E3779B97F4A7C15
+ODD = np.uint64(_ODD)
 _powers: dict[str, np.ndarray] = {"up": np.ones(1, np.uint64), "down": np.ones(1, np.uint64)}
 
 

@@ -1,10 +1,14 @@
 """A hashed maximum-entropy language model with a class-factored softmax.
 
-The probability of a token is that of its class given the two tokens before, times its own within the class. Class scores add up
-weights of hashed features: the last token, the last two, and the one before the last (skip). The most frequent words form small
-classes with a softmax of their own over hashed features; the other words form classes by their ending, inside which they have
-smoothed relative frequencies. Weights are trained by distributed gradient steps that together pass once over all training
-documents: tasks sum sparse gradients in numpy, chunks of them are summed in a shuffle, the driver applies tables of fixed size.
+Words are leaves of a tree of nested classes: sorted by their spelling from the end, so that like endings share classes, and cut at
+every node into BRANCH parts of about equal counts. The probability of a token is the product of a softmax at each node on its way
+from the root; scores add up a node's bias and weights of hashed features: the last token, the last two, and the one before the last
+(skip), each together with the node. Words beyond the tree fall into classes by their ending, inside which they have smoothed relative
+frequencies, so over the whole vocabulary probabilities sum to 1.
+
+Weights are trained by distributed gradient steps that together pass once over all training documents: tasks sum gradients in numpy,
+chunks of the sums meet in a shuffle, the driver applies them. Leaves and hashed rows grow with the training words up to bounds that
+keep the model small enough to broadcast.
 """
 
 from __future__ import annotations
@@ -19,18 +23,22 @@ from pyspark.sql import functions as F
 from spellgraph.llm import batches as B
 from spellgraph.session import materialize
 
-#: Words with a class of their own kind: HEADS classes of MEMBERS words; ENDINGS classes hold the rest, one the end of a text.
-HEADS, MEMBERS, ENDINGS = 16, 64, 48
-CLASSES = HEADS + ENDINGS + 1
-END_CLASS = CLASSES - 1
-#: Hashed rows of class weights and of member weights.
-ROWS, MEMBER_ROWS = 1 << 13, 1 << 12
-#: Gradient steps (each on its share of the training documents), most tasks of one, rows of a gradient chunk, damping, prior.
-STEPS, MOST_TASKS, CHUNK, RATE, PRIOR, MOST_STEP = 4, 2048, 512, 0.4, 4.0, 1.5
-#: Words whose counts are broadcast, the most frequent ones; counts of all others are joined by a shuffle.
-BROADCAST_WORDS = 200_000
-#: Words whose features one numpy step holds.
-SLICE = 1 << 14
+#: Children of a node, classes by ending that hold the words beyond the tree, and kinds of features.
+BRANCH, ENDINGS, KINDS = 4, 48, 3
+#: Hashed rows of each kind: a power of two near the training words over WORDS_A_ROW, between these bounds (of their logarithms).
+WORDS_A_ROW, LEAST_ROWS, MOST_ROWS = 8, 10, 18
+#: Gradient steps (each on its share of the training documents), most tasks of one, rows of a gradient chunk.
+STEPS, MOST_TASKS, CHUNK = 4, 2048, 4096
+#: Rate, prior count and largest change of a weight in a step. A node's children are about as frequent, so the curvature of a row is
+#: near its count times CURVE.
+RATE, PRIOR, MOST_STEP, CURVE = 0.2, 2.0, 2.0, (BRANCH - 1) / BRANCH**2
+#: Words whose counts are broadcast, the most frequent ones; counts of all others are joined by a shuffle. Those that occur at least
+#: LEAST_COUNT times are leaves of the tree.
+BROADCAST_WORDS, LEAST_COUNT = 200_000, 2
+#: Tokens that one numpy step holds, and those whose gradient is summed at once.
+SLICE, SUMMED = 1 << 13, 1 << 16
+#: Score of a child that a node doesn't have.
+ABSENT = np.float32(-1e4)
 
 NOT_SPACE = B.not_space()
 
@@ -60,72 +68,113 @@ def _ending(a: np.ndarray, b: np.ndarray) -> np.ndarray:
     return (B.mix(a.astype(np.uint64) * np.uint64(257) + b) % np.uint64(ENDINGS)).astype(np.int64)
 
 
+class Tree:
+    """Leaves 0 to n - 1, each with its choices from the root: nodes and children node[first : first + length]."""
+
+    def __init__(self, mass: np.ndarray):
+        n, cum = len(mass), np.concatenate(([0.0], np.cumsum(mass)))
+        nodes, children, bias = [], [], []
+        due = [(0, n)] if n > 1 else []
+        while due:
+            at, to, below = np.full(n, -1, np.int32), np.zeros(n, np.int8), []
+            for lo, hi in due:
+                k = min(BRANCH, hi - lo)
+                even = cum[lo] + (cum[hi] - cum[lo]) * np.arange(1, k) / k
+                cuts = np.searchsorted(cum, even) - np.arange(k - 1)
+                cuts = np.clip(np.maximum.accumulate(cuts), lo + 1, hi - k + 1) + np.arange(k - 1)  # no part is empty
+                edge = np.concatenate(([lo], cuts, [hi]))
+                at[lo:hi] = len(bias)
+                to[lo:hi] = np.repeat(np.arange(k, dtype=np.int8), np.diff(edge))
+                row = np.full(BRANCH, ABSENT, np.float32)
+                row[:k] = np.log(np.diff(cum[edge]) / (cum[hi] - cum[lo]))
+                bias.append(row)
+                below += [(x, y) for x, y in zip(edge[:-1].tolist(), edge[1:].tolist()) if y - x > 1]
+            nodes.append(at)
+            children.append(to)
+            due = below
+        node, child = (np.array(x).reshape(len(nodes), n).T for x in (nodes, children))
+        on = node >= 0
+        self.length = on.sum(1)
+        self.first = np.cumsum(self.length) - self.length
+        self.node, self.child = node[on], child[on].astype(np.int64)
+        self.bias = np.array(bias, np.float32).reshape(-1, BRANCH)
+
+
 class Model:
-    """Tables of fixed size that scoring and training need; passed around as one broadcast."""
+    """Tables of bounded size that scoring and training need; passed around as one broadcast."""
 
     def __init__(self, words: list[tuple[bytes, int]], total: int, distinct: int, documents: int, endings: np.ndarray):
+        """words: the most frequent ones with their counts; endings: per class by ending the count and number of all words."""
         joined = b" ".join(w for w, _ in words) + b" "
         ends = np.cumsum([len(w) + 1 for w, _ in words]) - 1 if words else np.zeros(0, np.int64)
         starts = np.array([e - len(w) for e, (w, _) in zip(ends.tolist(), words)], np.int64)
         hashes = B.word_hashes(joined, starts, ends) if words else np.zeros(0, np.uint64)
-        order = np.argsort(hashes)
         counts = np.array([c for _, c in words], np.int64)
-        self.hashes, self.counts = hashes[order], counts[order]
-        rank = np.arange(len(words))[order]
-        self.rank = np.where(rank < HEADS * MEMBERS, rank, -1)
         self.total, self.distinct, self.documents = total, distinct, documents
         self.base = total + 0.5 * (distinct + 1)
-        self.class_size = endings[:, 0] + 0.5 * (endings[:, 1] + 1)  # of classes by ending
-        head = np.zeros(HEADS * MEMBERS)
-        head[: min(len(words), len(head))] = counts[: len(head)]
-        self.live = np.arange(len(head)).reshape(HEADS, MEMBERS) < len(words)
-        head = head.reshape(HEADS, MEMBERS)
-        sizes = np.concatenate((head.sum(1), endings[:, 0], [documents])) + 0.5
-        self.prior = sizes / sizes.sum()
-        self.bias = np.log(self.prior).astype(np.float32)
-        inside = np.where(self.live, head + 0.5, 0)
-        with np.errstate(divide="ignore"):
-            self.member_prior = inside / np.maximum(inside.sum(1, keepdims=True), 1e-9)
-            self.member_bias = np.where(self.live, np.log(np.maximum(self.member_prior, 1e-30)), -1e9).astype(np.float32)
-        self.weights = np.zeros((ROWS, CLASSES), np.float32)
-        self.member_weights = np.zeros((MEMBER_ROWS, MEMBERS), np.float32)
+        own = sorted((k for k, (_, c) in enumerate(words) if c >= LEAST_COUNT), key=lambda k: words[k][0][::-1])
+        rest = endings.copy()
+        if own:
+            a, b = (np.array([w[-k] if len(w) >= k else 0 for w in (words[x][0] for x in own)], np.uint8) for k in (1, 2))
+            kind = _ending(a, b)
+            rest[:, 0] -= np.bincount(kind, counts[own], ENDINGS).astype(np.int64)
+            rest[:, 1] -= np.bincount(kind, minlength=ENDINGS)
+        self.class_size = rest[:, 0] + 0.5 * (rest[:, 1] + 1)
+        # leaves: words of the tree, classes of other words, the end
+        self.rest, self.end = len(own), len(own) + ENDINGS
+        self.tree = Tree(np.concatenate((counts[own] + 0.5, self.class_size, [documents + 0.5])))
+        leaf = np.full(len(words), -1, np.int64)
+        leaf[own] = np.arange(len(own))
+        order = np.argsort(hashes)
+        self.hashes, self.counts, self.leaf = hashes[order], counts[order], leaf[order]
+        # words by the lowest bits of their hashes, those of equal bits chained
+        self.mask = np.uint64((1 << max(int(2 * len(words)).bit_length(), 4)) - 1)
+        self.slot, self.after = np.full(int(self.mask) + 1, -1, np.int32), np.full(len(words), -1, np.int32)
+        cell = (self.hashes & self.mask).astype(np.int64)
+        by = np.argsort(cell, kind="stable")
+        same = np.flatnonzero(cell[by][1:] == cell[by][:-1]) if len(by) else by
+        self.after[by[same + 1]] = by[same]
+        self.slot[cell[by]] = by
+        self.bits = min(max(int(np.log2(max(total / WORDS_A_ROW, 1))), LEAST_ROWS), MOST_ROWS)
+        self.weights = np.zeros((KINDS, 1 << self.bits, BRANCH), np.float32)
+
+    def find(self, h: np.ndarray) -> np.ndarray:
+        """The place of each hash among the words, -1 for others."""
+        k = self.slot[(h & self.mask).astype(np.int64)]
+        at = np.flatnonzero(k >= 0)
+        while len(at):
+            at = at[self.hashes[k[at]] != h[at]]
+            k[at] = self.after[k[at]]
+            at = at[k[at] >= 0]
+        return k
 
 
 class Tokens:
-    """Tokens of some texts, an end after each: class, rank among the frequent (or -1), known count (or -1), features."""
+    """Tokens of some texts, an end after each: leaf, known count (or -1), word (or -1) and contexts."""
 
     def __init__(self, texts: list, m: Model):
         self.joined, self.starts, self.ends, owner = B.words(texts, NOT_SPACE, b"\n")
         h = B.word_hashes(self.joined, self.starts, self.ends)
         raw = np.frombuffer(self.joined, np.uint8)
-        k = np.minimum(np.searchsorted(m.hashes, h), max(len(m.hashes) - 1, 0))
-        known = m.hashes[k] == h if len(m.hashes) else np.zeros(len(h), bool)
-        rank = np.where(known, m.rank[k], -1) if len(m.hashes) else np.full(len(h), -1)
-        count = np.where(known, m.counts[k], -1) if len(m.hashes) else np.full(len(h), -1)
-        before = np.where(self.ends - self.starts > 1, raw[self.ends - 2], 0) if len(h) else np.zeros(0, np.uint8)
-        tail = HEADS + _ending(raw[self.ends - 1], before) if len(h) else np.zeros(0, np.int64)
-        classes = np.where(rank >= 0, rank // MEMBERS, tail)
+        k = m.find(h)
+        leaf, count = np.append(m.leaf, -1)[k], np.append(m.counts, -1)[k]
+        out = np.flatnonzero(leaf < 0)
+        before = np.where(self.ends[out] - self.starts[out] > 1, raw[self.ends[out] - 2], 0)
+        leaf[out] = m.rest + _ending(raw[self.ends[out] - 1], before)
         # an end after the words of each text
         n = np.bincount(owner, minlength=len(texts))
         at = np.arange(len(h)) + owner
         size = len(h) + len(texts)
         self.owner = np.repeat(np.arange(len(texts)), n + 1)
-        self.word = np.full(size, -1)
-        self.word[at] = np.arange(len(h))
         spread = lambda values, fill, kind: self._spread(values, at, size, fill, kind)
-        self.classes, self.rank = spread(classes, END_CLASS, np.int64), spread(rank, -1, np.int64)
-        self.count = spread(count, m.documents, np.int64)
+        self.word = spread(np.arange(len(h)), -1, np.int64)
+        self.leaf, self.count = spread(leaf, m.end, np.int64), spread(count, m.documents, np.int64)
+        # the tokens before, numbers below 16 where the text has none
         full = spread(h, 1, np.uint64)
         first = np.concatenate(([0], np.cumsum(n + 1)[:-1])) if len(texts) else np.zeros(0, np.int64)
-        one = np.concatenate(([np.uint64(2)], full[:-1])) if size else full
-        two = np.concatenate(([np.uint64(3)], one[:-1])) if size else full
-        one[first] = np.uint64(2)
-        two[first] = np.uint64(3)
-        later = first[n > 0] + 1
-        two[later] = np.uint64(2)
-        self.one, self.two = one, two
-        mod = np.uint64(ROWS)
-        self.features = [(B.mix(one + np.uint64(11)) % mod).astype(np.int64), (B.mix(one * np.uint64(31) + two + np.uint64(13)) % mod).astype(np.int64), (B.mix(two + np.uint64(17)) % mod).astype(np.int64)]
+        place = np.arange(size) - np.repeat(first, n + 1)
+        one, two = (np.where(place >= d, np.concatenate((np.zeros(min(d, size), np.uint64), full[: max(size - d, 0)])), np.uint64(1 + d)) for d in (1, 2))
+        self.contexts = [B.mix(one + np.uint64(11)), B.mix(one * np.uint64(31) + two + np.uint64(13)), B.mix(two + np.uint64(17))]
 
     @staticmethod
     def _spread(values, at, size, fill, kind):
@@ -133,80 +182,109 @@ class Tokens:
         out[at] = values
         return out
 
-    def member_features(self, where: np.ndarray) -> list[np.ndarray]:
-        mod, c = np.uint64(MEMBER_ROWS), self.classes[where].astype(np.uint64)
-        return [(B.mix(self.one[where] + c * np.uint64(101) + np.uint64(19)) % mod).astype(np.int64), (B.mix(self.two[where] + c * np.uint64(103) + np.uint64(23)) % mod).astype(np.int64)]
-
-
-def _softmax(scores: np.ndarray) -> np.ndarray:
-    scores -= scores.max(1, keepdims=True)
-    np.exp(scores, out=scores)
-    scores /= scores.sum(1, keepdims=True)
-    return scores
-
 
 def forward(t: Tokens, m: Model):
-    """Slices of the tokens: (positions, class probabilities, positions of frequent words, member probabilities)."""
-    for lo in range(0, len(t.classes), SLICE):
-        at = slice(lo, lo + SLICE)
-        p = _softmax(m.weights[t.features[0][at]] + m.weights[t.features[1][at]] + m.weights[t.features[2][at]] + m.bias)
-        head = lo + np.flatnonzero(t.rank[at] >= 0)
-        f = t.member_features(head)
-        q = _softmax(m.member_weights[f[0]] + m.member_weights[f[1]] + m.member_bias[t.classes[head]])
-        yield at, p, head, f, q
-
-
-def _add(total: np.ndarray, seen: np.ndarray, f: np.ndarray, g: np.ndarray) -> None:
-    """Adds the rows g to the rows f of total; rows of equal f are summed by differences of a running sum."""
-    order = np.argsort(f.astype(np.uint16), kind="stable")
-    keys = f[order]
-    last = np.flatnonzero(np.concatenate((keys[1:] != keys[:-1], [True]))) if len(keys) else np.zeros(0, np.int64)
-    if len(last):
-        sums = np.cumsum(g[order], axis=0)[last]
-        sums[1:] -= sums[:-1].copy()
-        total[keys[last]] += sums
-        seen[keys[last]] += np.diff(last, prepend=-1)
-
-
-def gradient(docs: DataFrame, m: Model) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-    """Summed gradients and feature counts of class and member weights over docs."""
+    """Slices of the tokens' choices: (token, child, rows of each kind of feature, probabilities of all children)."""
+    shift = np.uint64(64 - m.bits)
+    for lo in range(0, len(t.leaf), SLICE):
+        leaf = t.leaf[lo : lo + SLICE]
+        n = m.tree.length[leaf]
+        token = np.repeat(np.arange(lo, lo + len(leaf)), n)
+        at = np.arange(len(token)) + np.repeat(m.tree.first[leaf] - (np.cumsum(n) - n), n)
+        node, child = m.tree.node[at], m.tree.child[at]
+        salt = (node.astype(np.uint64) + np.uint64(1)) * B.ODD
+        rows = [(((c[token] ^ salt) * B.ODD) >> shift).astype(np.int64) for c in t.contexts]
+        p = np.take(m.tree.bias, node, axis=0)
+        for weights, r in zip(m.weights, rows):
+            p += np.take(weights, r, axis=0)
+        p -= p.max(1, keepdims=True)
+        np.exp(p, out=p)
+        p /= p.sum(1, keepdims=True)
+        yield token, child, rows, p
+
+
+def _short(x: np.ndarray) -> np.ndarray:
+    """float32 numbers as their upper 16 bits, rounded."""
+    return ((x.astype("<f4").view("<u4") + np.uint32(0x8000)) >> np.uint32(16)).astype("<u2")
+
+
+def _long(data: np.ndarray) -> np.ndarray:
+    return (data.astype("<u4") << np.uint32(16)).view("<f4")
+
+
+class Sums:
+    """Sums of gradients and counts by row: the first BRANCH columns of table, and the last."""
+
+    def __init__(self, m: Model):
+        self.table = np.zeros((KINDS, 1 << m.bits, BRANCH + 1), np.float32)
+        self.held: list = []
+        self.size = 0
+
+    def add(self, child: np.ndarray, rows: list[np.ndarray], p: np.ndarray) -> None:
+        np.negative(p, out=p)
+        p[np.arange(len(p)), child] += 1
+        self.held.append((rows, p))
+        self.size += len(p)
+        if self.size >= SUMMED * 4:
+            self.flush()
+
+    def flush(self) -> None:
+        if not self.held:
+            return
+        g = np.concatenate([p for _, p in self.held]).ravel()
+        cells = np.arange(BRANCH)
+        for k in range(KINDS):
+            r = np.concatenate([rows[k] for rows, _ in self.held])
+            n = len(self.table[k])
+            self.table[k, :, :BRANCH] += np.bincount(((r * BRANCH)[:, None] + cells).ravel(), g, n * BRANCH).reshape(n, BRANCH)
+            self.table[k, :, BRANCH] += np.bincount(r, minlength=n)
+        self.held, self.size = [], 0
+
+
+def gradient(docs: DataFrame, m: Model) -> np.ndarray:
+    """Sums over docs: (kind, row, gradient of each child and count)."""
     spark = docs.sparkSession
     shared = spark.sparkContext.broadcast(pickle.dumps(m, 5))
 
     def run(stream):
         model = pickle.loads(shared.value)
-        g, n = np.zeros_like(model.weights), np.zeros(ROWS, np.float32)
-        mg, mn = np.zeros_like(model.member_weights), np.zeros(MEMBER_ROWS, np.float32)
+        sums = Sums(model)
         for batch in stream:
             for _, texts in B.pieces(batch):
-                t = Tokens(texts, model)
-                for at, p, head, f, q in forward(t, model):
-                    p *= -1
-                    p[np.arange(len(p)), t.classes[at]] += 1
-                    for x in t.features:
-                        _add(g, n, x[at], p)
-                    q *= -1
-                    q[np.arange(len(q)), t.rank[head] % MEMBERS] += 1
-                    for x in f:
-                        _add(mg, mn, x, q)
-        rows = [("c", k, np.column_stack((g, n))[k : k + CHUNK]) for k in range(0, ROWS, CHUNK)] + [("m", k, np.column_stack((mg, mn))[k : k + CHUNK]) for k in range(0, MEMBER_ROWS, CHUNK)]
-        yield pa.RecordBatch.from_arrays([pa.array([f"{a}{k}" for a, k, _ in rows]), pa.array([x.astype("<f4").tobytes() for _, _, x in rows], pa.binary())], ["chunk", "g"])
+                for _, child, rows, p in forward(Tokens(texts, model), model):
+                    sums.add(child, rows, p)
+        sums.flush()
+        flat = sums.table.reshape(-1, BRANCH + 1)
+        for k in range(0, len(flat), CHUNK):
+            part = flat[k : k + CHUNK]
+            seen = np.flatnonzero(part[:, BRANCH])
+            if len(seen):
+                yield pa.RecordBatch.from_arrays([pa.array([k // CHUNK], pa.int32()), pa.array([seen.astype("<u2").tobytes()], pa.binary()), pa.array([_short(part[seen]).tobytes()], pa.binary())], ["chunk", "rows", "sums"])
 
     def add(stream):
-        sums: dict[str, np.ndarray] = {}
+        sums: dict[int, np.ndarray] = {}
         for batch in stream:
-            for k, g in zip(batch.column("chunk").to_pylist(), batch.column("g")):
-                x = np.frombuffer(g.as_buffer(), "<f4").astype(np.float64)
-                sums[k] = sums[k] + x if k in sums else x
-        yield pa.RecordBatch.from_arrays([pa.array(list(sums), pa.string()), pa.array([x.tobytes() for x in sums.values()], pa.binary())], ["chunk", "g"])
-
-    parts = docs.select("text").coalesce(MOST_TASKS).mapInArrow(run, "chunk string, g binary")
-    total, inner = np.zeros((ROWS, CLASSES + 1)), np.zeros((MEMBER_ROWS, MEMBERS + 1))
-    for row in parts.repartition("chunk").mapInArrow(add, "chunk string, g binary").toLocalIterator():
-        into, k = (total, int(row.chunk[1:])) if row.chunk[0] == "c" else (inner, int(row.chunk[1:]))
-        into[k : k + CHUNK] += np.frombuffer(row.g).reshape(-1, into.shape[1])
+            for k, seen, data in zip(batch.column("chunk").to_pylist(), batch.column("rows"), batch.column("sums")):
+                into = sums.setdefault(k, np.zeros((CHUNK, BRANCH + 1)))
+                into[np.frombuffer(seen.as_buffer(), "<u2")] += _long(np.frombuffer(data.as_buffer(), "<u2")).reshape(-1, BRANCH + 1)
+        for k, x in sums.items():
+            yield pa.RecordBatch.from_arrays([pa.array([k], pa.int32()), pa.array([x.astype("<f4").tobytes()], pa.binary())], ["chunk", "sums"])
+
+    # a step has one in STEPS documents of every partition: as many partitions make a task, so that fewer partial sums travel
+    texts = docs.select("text")
+    tasks = max(1, min(MOST_TASKS, -(-texts.rdd.getNumPartitions() // STEPS)))
+    parts = texts.coalesce(tasks).mapInArrow(run, "chunk int, rows binary, sums binary")
+    total = np.zeros((KINDS << m.bits, BRANCH + 1), np.float32)
+    for row in parts.repartition("chunk").mapInArrow(add, "chunk int, sums binary").toLocalIterator():
+        into = total[row.chunk * CHUNK : (row.chunk + 1) * CHUNK]
+        into[:] = np.frombuffer(row.sums, "<f4").reshape(-1, BRANCH + 1)[: len(into)]
     shared.destroy()
-    return total[:, :-1], total[:, -1], inner[:, :-1], inner[:, -1]
+    return total.reshape(KINDS, -1, BRANCH + 1)
+
+
+def step(m: Model, sums: np.ndarray) -> None:
+    g, n = sums[..., :BRANCH], sums[..., BRANCH:]
+    m.weights += np.clip(RATE * g / (n * CURVE + PRIOR), -MOST_STEP, MOST_STEP)
 
 
 def fit(training: DataFrame, counts: DataFrame) -> Model:
@@ -214,32 +292,25 @@ def fit(training: DataFrame, counts: DataFrame) -> Model:
     documents = training.count()
     sums = counts.agg(F.sum("c"), F.count("*")).first()
     words = [(bytes(r.word), r.c) for r in counts.orderBy(F.desc("c"), "word").limit(BROADCAST_WORDS).toLocalIterator()]
-    # the end is a token of its own
-    frequent = {w for w, _ in words[: HEADS * MEMBERS]}
 
-    def tail(stream):
+    def classes(stream):
         for batch in stream:
-            n = np.zeros((ENDINGS, 2), np.int64)
-            kept = [(w, c) for w, c in zip(batch.column("word").to_pylist(), batch.column("c").to_pylist()) if w not in frequent]
-            if kept:
-                a = np.array([w[-1] for w, _ in kept], np.uint8)
-                b = np.array([w[-2] if len(w) > 1 else 0 for w, _ in kept], np.uint8)
-                k = _ending(a, b)
-                n[:, 0] = np.bincount(k, np.array([c for _, c in kept], np.float64), ENDINGS)
-                n[:, 1] = np.bincount(k, minlength=ENDINGS)
-            yield pa.RecordBatch.from_arrays([pa.array(np.arange(ENDINGS)), pa.array(n[:, 0]), pa.array(n[:, 1])], ["k", "n", "v"])
+            found = batch.column("word").to_pylist()
+            a = np.array([w[-1] for w in found], np.uint8)
+            b = np.array([w[-2] if len(w) > 1 else 0 for w in found], np.uint8)
+            k = _ending(a, b)
+            n = np.bincount(k, batch.column("c").to_numpy(), ENDINGS).astype(np.int64)
+            yield pa.RecordBatch.from_arrays([pa.array(np.arange(ENDINGS)), pa.array(n), pa.array(np.bincount(k, minlength=ENDINGS))], ["k", "n", "v"])
 
     endings = np.zeros((ENDINGS, 2), np.int64)
-    for r in counts.mapInArrow(tail, "k long, n long, v long").groupBy("k").agg(F.sum("n").alias("n"), F.sum("v").alias("v")).collect():
+    for r in counts.mapInArrow(classes, "k long, n long, v long").groupBy("k").agg(F.sum("n").alias("n"), F.sum("v").alias("v")).collect():
         endings[r.k] = r.n, r.v
+    # the end is a token of its own
     m = Model(words, (sums[0] or 0) + documents, sums[1] + (documents > 0), documents, endings)
     if not documents:
         return m
-    for step in range(STEPS):
-        share = training.where(F.pmod(F.xxhash64("text", "doc_id"), F.lit(STEPS)) == step)
-        g, n, mg, mn = gradient(share, m)
-        for w, grad, seen, prior in ((m.weights, g, n, m.prior), (m.member_weights, mg, mn, np.full(MEMBERS, 1 / MEMBERS))):
-            w += np.clip(RATE * grad / (seen[:, None] * (prior * (1 - prior))[None, :] + PRIOR), -MOST_STEP, MOST_STEP).astype(np.float32)
+    for k in range(STEPS):
+        step(m, gradient(training.where(F.pmod(F.xxhash64("text", "doc_id"), F.lit(STEPS)) == k), m))
     return m
 
 
@@ -260,13 +331,11 @@ def score(docs: DataFrame, m: Model) -> DataFrame:
         for batch in stream:
             for part, texts in B.pieces(batch):
                 t = Tokens(texts, model)
-                lp = np.zeros(len(t.classes))
-                for at, p, head, _, q in forward(t, model):
-                    lp[at] = np.log(p[np.arange(len(p)), t.classes[at]])
-                    lp[head] += np.log(q[np.arange(len(q)), t.rank[head] % MEMBERS])
-                lp /= np.log(10.0)
-                tail = (t.rank < 0) & (t.classes != END_CLASS)
-                lp[tail] -= np.log10(model.class_size[t.classes[tail] - HEADS])
+                lp = np.zeros(len(t.leaf))
+                for token, child, _, p in forward(t, model):
+                    lp += np.bincount(token, np.log10(np.maximum(p[np.arange(len(p)), child], 1e-30, dtype=np.float64)), len(lp))
+                tail = (t.leaf >= model.rest) & (t.leaf < model.end)
+                lp[tail] -= np.log10(model.class_size[t.leaf[tail] - model.rest])
                 known = t.count >= 0
                 base = np.where(known, np.log10(np.maximum(t.count, 0) + 0.5), 0.0) - np.log10(model.base)
                 lp[tail & known] += np.log10(t.count[tail & known] + 0.5)

@@ -11,6 +11,7 @@ import numpy as np
 import pytest
 import xxhash
 
+from spellgraph.llm import batches as B
 from spellgraph.llm import decontaminate, fingerprints, lines, maxent, mixing, near, quality, secrets, tokens, warc
 
 DOCS = "doc_id long, text string, lang string, source string, n_chars long, n_tokens long, keep string"
@@ -164,6 +165,64 @@ def test_language_model(spark, odd, monkeypatch):
     assert maxent.score_all(make(spark, texts).limit(0)).count() == 0
 
 
+def plain_probability(m, counts, before, word):
+    """P(word | the words before it, latest first) of a model, one softmax after the other; word None is the end."""
+    full = (1 << 64) - 1
+
+    def mix(x):
+        return int(B.mix(np.array([x & full], np.uint64))[0])
+
+    def hashed(w):
+        return int(B.word_hashes(w + b" ", np.array([0]), np.array([len(w)]))[0])
+
+    one, two = (hashed(before[d]) if d < len(before) else 2 + d for d in range(2))
+    contexts = [mix(one + 11), mix(one * 31 + two + 13), mix(two + 17)]
+    out, leaf = 1.0, m.end
+    if word is not None:
+        k = int(np.flatnonzero(m.hashes == hashed(word))[0]) if hashed(word) in m.hashes else None
+        leaf = int(m.leaf[k]) if k is not None else -1
+        if leaf < 0:
+            kind = int(maxent._ending(np.array([word[-1]], np.uint8), np.array([word[-2] if len(word) > 1 else 0], np.uint8))[0])
+            leaf, out = m.rest + kind, (counts[word] + 0.5) / m.class_size[kind]
+    for at in range(int(m.tree.first[leaf]), int(m.tree.first[leaf] + m.tree.length[leaf])):
+        node, child = int(m.tree.node[at]), int(m.tree.child[at])
+        rows = [(((c ^ ((node + 1) * int(B.ODD) & full)) * int(B.ODD)) & full) >> (64 - m.bits) for c in contexts]
+        s = [float(m.tree.bias[node, k]) + sum(float(w[r, k]) for w, r in zip(m.weights, rows)) for k in range(maxent.BRANCH)]
+        e = [math.exp(x - max(s)) for x in s]
+        out *= e[child] / sum(e)
+    return out
+
+
+def test_language_model_softmax(spark, odd, monkeypatch):
+    rng = random.Random(9)
+    texts = [*odd, *(" ".join(rng.choice(["a b c d", "e f g h", "i j k l"]) for _ in range(30)) for _ in range(60))]
+    monkeypatch.setattr(maxent, "BROADCAST_WORDS", 50)
+    docs = make(spark, texts).withColumn("held_out", maxent.held_out("doc_id"))
+    training = docs.where("NOT held_out")
+    counts = maxent.word_counts(training)
+    m = maxent.fit(training, counts)
+    assert np.abs(m.weights).max() > 0.1
+    known = Counter({bytes(r.word): r.c for r in counts.collect()})
+    assert 0 < m.rest <= 50
+    # every word of the vocabulary, the end, and each class's share for unknown words: probabilities sum to 1
+    for before in ([], [b"a"], [b"b", b"a"], [b"never", b"x"]):
+        sums = sum(plain_probability(m, known, before, w) for w in known) + plain_probability(m, known, before, None)
+        spare = 0.0
+        for kind in range(maxent.ENDINGS):
+            leaf = m.rest + kind
+            a = next((x, y) for x in range(256) for y in range(256) if int(maxent._ending(np.array([x], np.uint8), np.array([y], np.uint8))[0]) == kind)
+            word = next(w for w in (b"\x01%d" % k + bytes([a[1], a[0]]) for k in range(9)) if w not in known)
+            assert m.tree.length[leaf]
+            spare += plain_probability(m, known, before, word)
+        assert math.isclose(sums + spare, 1, rel_tol=1e-4)
+    rows = {r.doc_id: r.score for r in maxent.score_all(make(spark, texts)).collect()}
+    for k in [*range(8), 10, 13, 20, 21]:
+        ws, want = (texts[k] or "").encode().lower().split() + [None], 0.0
+        for j, w in enumerate(ws):
+            want += math.log10(plain_probability(m, known, ws[:j][::-1], w))
+        assert math.isclose(rows[k], want, rel_tol=1e-3), k
+
+
 def test_mixing(spark):
     rng = random.Random(7)
     docs = make(spark, [None, "", *(words(rng, rng.randint(1, 200)) for _ in range(300))], source=["b", "a", None, "c"])
