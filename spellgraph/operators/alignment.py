@@ -7,6 +7,7 @@ plans.halo or plans.relational.
 from __future__ import annotations
 
 import pickle
+import uuid
 
 import numpy as np
 import pyarrow as pa
@@ -19,25 +20,30 @@ from spellgraph.operators.topology import to_csr
 from spellgraph.schema import SequenceGraph
 
 #: Reads that are lanes of one walk over the graph, and the bound on nodes times lanes of a slice.
-LANES, CELLS = 1024, 1 << 24
+LANES, CELLS = 1024, 1 << 25
 
+_graphs: dict[str, object] = {}
 
-def on_reads(g: SequenceGraph, reads: DataFrame, kernel, out_schema: str, names: list[str], types: list, lanes: int = LANES) -> DataFrame:
-    """kernel(csr, ids, seqs) -> columns, over batches of reads of like length; null reads are dropped."""
+
+def on_reads(g: SequenceGraph, reads: DataFrame, kernel, out_schema: str, names: list[str], types: list, lanes: int = LANES, sort: bool = True) -> DataFrame:
+    """kernel(csr, ids, seqs) -> columns, over batches of reads of like length (in the order they come without sort, as streams
+    need); null reads are dropped. A worker keeps the last graph that it has unpacked."""
     csr = to_csr(g)
     lanes = max(1, min(lanes, CELLS // max(len(csr), 1)))
-    shared = reads.sparkSession.sparkContext.broadcast(pickle.dumps(csr, 5))
+    shared, name = reads.sparkSession.sparkContext.broadcast(pickle.dumps(csr, 5)), uuid.uuid4().hex
 
     def run(stream):
-        graph = pickle.loads(shared.value)
         for batch in stream:
+            if name not in _graphs:
+                _graphs.clear()
+                _graphs[name] = pickle.loads(shared.value)
             for lo in range(0, len(batch), lanes):
                 part = batch.slice(lo, lanes)
-                columns = kernel(graph, part.column("read_id").to_pylist(), part.column("seq").to_pylist())
+                columns = kernel(_graphs[name], part.column("read_id").to_pylist(), part.column("seq").to_pylist())
                 yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(columns, types)], names)
 
     r = reads.where("seq IS NOT NULL").select(F.col("read_id").cast("long").alias("read_id"), "seq")
-    return r.sortWithinPartitions(F.length("seq")).mapInArrow(run, out_schema)
+    return (r.sortWithinPartitions(F.length("seq")) if sort else r).mapInArrow(run, out_schema)
 
 
 def _scores_kernel(rows):
@@ -63,23 +69,27 @@ ONE_READ = {
 }
 
 
+#: Methods that give it for a batch of reads.
+ALL_READS = {"word": solve.last_rows, "cell_lanes": cell.two_sweep_lanes}
+
+
 def _rows(method: str, options: dict):
-    if method == "word":
-        return lambda g, seqs: solve.last_rows(g, seqs, **options)
+    if method in ALL_READS:
+        return lambda g, seqs: ALL_READS[method](g, seqs, **options)
     one = ONE_READ[method]
     return lambda g, seqs: np.stack([one(g, s).astype(np.int32) if s else np.zeros(len(g), np.int32) for s in seqs], 1) if len(g) else np.zeros((0, len(seqs)), np.int32)
 
 
 def align_scores(g: SequenceGraph, reads: DataFrame, method: str = "word", **options) -> DataFrame:
-    """Least edit distance of every read to a path ending at every node. method: 'word' (options of kernels.solve.solve_slice and
-    w) or one of ONE_READ. An empty read has distance 0 everywhere, an empty graph no rows."""
+    """Least edit distance of every read to a path ending at every node. method: 'word' (options of kernels.solve.last_rows), or one
+    of ALL_READS and ONE_READ. An empty read has distance 0 everywhere, an empty graph no rows."""
     s, names, types = _SCORES
     return on_reads(g, reads, _scores_kernel(_rows(method, options)), s, names, types)
 
 
-def align_best(g: SequenceGraph, reads: DataFrame, method: str = "word", max_distance: int | None = None, **options) -> DataFrame:
+def align_best(g: SequenceGraph, reads: DataFrame, method: str = "word", max_distance: int | None = None, sort: bool = True, **options) -> DataFrame:
     """Best score and its smallest node per read, without a row for each node. Beyond max_distance score and node are null."""
-    rows = _rows(method, options)
+    rows = _rows(method, options | ({"max_distance": max_distance} if method == "word" and max_distance is not None else {}))
 
     def kernel(graph, ids, seqs):
         if not len(graph):
@@ -91,7 +101,7 @@ def align_best(g: SequenceGraph, reads: DataFrame, method: str = "word", max_dis
         return [ids, [None if o else s for s, o in zip(score, over)], [None if o else int(graph.ids[v]) for v, o in zip(at.tolist(), over)]]
 
     s, names, types = _BEST
-    return on_reads(g, reads, kernel, s, names, types)
+    return on_reads(g, reads, kernel, s, names, types, sort=sort)
 
 
 def best(scores: DataFrame) -> DataFrame:
@@ -100,6 +110,22 @@ def best(scores: DataFrame) -> DataFrame:
     return m.select("read_id", "m.score", "m.node_id")
 
 
+def best_ends(g: SequenceGraph, reads: DataFrame, k: int, method: str = "word", **options) -> DataFrame:
+    """(read_id, node_id, score, rank) of the k best ends of each read, ties by the smallest node, chosen where the scores are: no row
+    for each node travels."""
+    rows = _rows(method, options)
+
+    def kernel(graph, ids, seqs):
+        if not len(graph):
+            return [[]] * 4
+        out, n = rows(graph, seqs), min(k, len(graph))
+        keys = out.astype(np.int64) * len(graph) + np.arange(len(graph))[:, None]
+        best = np.sort(np.partition(keys, n - 1, axis=0)[:n], axis=0)
+        return [np.repeat(np.array(ids, np.int64), n), graph.ids[best % len(graph)].T.ravel(), (best // len(graph)).T.ravel().astype(np.int32), np.tile(np.arange(1, n + 1, dtype=np.int32), len(ids))]
+
+    return on_reads(g, reads, kernel, "read_id long, node_id long, score int, rank int", ["read_id", "node_id", "score", "rank"], [pa.int64(), pa.int64(), pa.int32(), pa.int32()])
+
+
 def topk_ends(scores: DataFrame, k: int) -> DataFrame:
     """(read_id, node_id, score, rank) of the k best ends of each read."""
     from pyspark.sql import Window
@@ -141,6 +167,18 @@ def counters(g: SequenceGraph, reads: DataFrame, **options) -> DataFrame:
     return on_reads(g, reads, kernel, schema.COUNTERS, names, [pa.int64()] * 7)
 
 
+def batch_counters(g: SequenceGraph, reads: DataFrame, **options) -> DataFrame:
+    """Work done for batches of reads together, a row a batch under its first read's id: the columns of counters()."""
+
+    def kernel(graph, ids, seqs):
+        c = solve.Counters()
+        solve.last_rows(graph, seqs, counters=c, **options)
+        return [[x] for x in (ids[0], c.pops, c.edge_steps, c.merges, c.words, c.cells, c.most_pops)]
+
+    names = [c.strip().split(" ")[0] for c in schema.COUNTERS.split(", ")]
+    return on_reads(g, reads, kernel, schema.COUNTERS, names, [pa.int64()] * 7)
+
+
 def exact_ends(g: SequenceGraph, reads: DataFrame, mode: str = "auto") -> DataFrame:
     """(read_id, node_id) where a path that spells the whole read ends. Empty reads have none."""
 
@@ -170,8 +208,9 @@ def exact_path_count(g: SequenceGraph, reads: DataFrame) -> DataFrame:
     return on_reads(g, reads, kernel, "read_id long, n_paths long", ["read_id", "n_paths"], [pa.int64(), pa.int64()])
 
 
-def exact_paths(g: SequenceGraph, reads: DataFrame, limit: int = 100) -> DataFrame:
-    """(read_id, path) of at most limit matching paths of each read, smallest node ids first."""
+def exact_paths(g: SequenceGraph, reads: DataFrame, limit: int | None = None) -> DataFrame:
+    """(read_id, path) of all matching paths of each read (there may be exponentially many), smallest node ids first; at most limit
+    of each where it is given."""
 
     def kernel(graph, ids, seqs):
         rows = []
@@ -182,7 +221,7 @@ def exact_paths(g: SequenceGraph, reads: DataFrame, limit: int = 100) -> DataFra
             found = []
             # backwards through set bits, so that no branch dies
             work = [[v] for v in range(len(graph) - 1, -1, -1) if states[v] >> (len(s) - 1) & 1]
-            while work and len(found) < limit:
+            while work and (limit is None or len(found) < limit):
                 p = work.pop()
                 k = len(s) - len(p)
                 if not k:

@@ -23,7 +23,9 @@ def chars(texts: DataFrame, id_col: str = "id", text: str = "text") -> DataFrame
 
 
 def _node(pos: Column) -> Column:
-    return F.col("id") * SPAN + pos
+    """The node's id; text ids must fit 31 bits and positions ALT, else ids would meet."""
+    fits = (F.abs(F.col("id")) < ALT) & (pos < ALT)
+    return F.when(fits, F.col("id") * SPAN + pos).otherwise(F.raise_error(F.lit("a text's id or length is beyond 31 bits")).cast("long"))
 
 
 def linear(texts: DataFrame, id_col: str = "id", text: str = "text") -> SequenceGraph:
@@ -129,19 +131,18 @@ def unitigs(found: DataFrame) -> DataFrame:
         span *= 2
         if state.join(back.select(F.col("kmer").alias("up")), "up", "left_semi").limit(1).count() == 0:
             break
-    rooted = state.join(back.select(F.col("kmer").alias("up")).withColumn("cycle", F.lit(True)), "up", "left")
-    straight = rooted.where("cycle IS NULL").select("kmer", F.col("up").alias("unitig"), "d")
-    # what never reaches a start runs in a circle: it is cut before its smallest k-mer and walked from there
-    rings = rooted.where("cycle").select("kmer", F.col("low").alias("unitig"))
-    cut = materialize(rings, "rings")
-    if cut.limit(1).count():
-        step = back.select(F.col("kmer").alias("next"), F.col("up").alias("kmer"))
-        walk = cut.where("kmer = unitig").select("kmer", "unitig", F.lit(0).cast("long").alias("d"))
-        done = walk
-        while walk.limit(1).count():
-            walk = materialize(walk.join(step, "kmer").where("next <> unitig").select(F.col("next").alias("kmer"), "unitig", (F.col("d") + 1).alias("d")), "ring")
-            done = done.union(walk)
-        straight = straight.union(done)
+    on_ring = state.join(back.select(F.col("kmer").alias("up")), "up", "left_semi")
+    rings = materialize(on_ring.select("kmer", F.col("low").alias("start")), "rings")
+    straight = state.join(back.select(F.col("kmer").alias("up")), "up", "left_anti").select("kmer", F.col("up").alias("unitig"), "d")
+    if rings.limit(1).count():
+        # what never reaches a start runs in a circle: it is cut before its smallest k-mer, and jumps again lead there
+        ring = rings.join(back, "kmer").select("kmer", F.when(F.col("kmer") == F.col("start"), F.col("kmer")).otherwise(F.col("up")).alias("up"), F.when(F.col("kmer") == F.col("start"), 0).otherwise(1).cast("long").alias("d"))
+        ring, longest, span = materialize(ring, "ring"), rings.groupBy("start").count().agg(F.max("count")).first()[0], 1
+        while span < longest:
+            up = ring.select(F.col("kmer").alias("up"), F.col("up").alias("up2"), F.col("d").alias("d2"))
+            ring = materialize(ring.join(up, "up").select("kmer", F.col("up2").alias("up"), (F.col("d") + F.col("d2")).alias("d")), "ring")
+            span *= 2
+        straight = straight.union(ring.select("kmer", F.col("up").alias("unitig"), "d"))
     parts = straight.groupBy("unitig").agg(F.array_sort(F.collect_list(F.struct("d", "kmer"))).alias("p"))
     label = F.concat(F.element_at("p", 1)["kmer"], F.array_join(F.transform(F.expr("slice(p, 2, greatest(size(p) - 1, 0))"), lambda x: F.substring(x["kmer"], F.length(x["kmer"]), F.lit(1))), ""))
     return parts.select("unitig", label.alias("label"), F.element_at("p", -1)["kmer"].alias("last"))

@@ -31,54 +31,116 @@ def pair_scores(pairs: DataFrame, methods: list[str]) -> DataFrame:
     return pairs.select(F.col("pair_id").cast("long").alias("pair_id"), "text", "seq").mapInArrow(run, ", ".join(["pair_id long", *(f"`{m}` int" for m in methods)]))
 
 
+def automaton(patterns: list[tuple[int, str]]) -> tuple[dict[str, int], int, int, dict[int, int]]:
+    """(masks, first, last, ends): one word of as many bits as all patterns have characters; bit of each last character -> item."""
+    masks: dict[str, int] = {}
+    first, last, at, ends = 0, 0, 0, {}
+    for item, p in patterns:
+        first |= 1 << at
+        for k, ch in enumerate(p):
+            masks[ch] = masks.get(ch, 0) | 1 << (at + k)
+        at += len(p)
+        last |= 1 << (at - 1)
+        ends[at - 1] = item
+    return masks, first, last, ends
+
+
+def occurrences(text: str, machine) -> dict[int, tuple[int, int]]:
+    """Per item its number of occurrences in the text and where the first one ends (from 1): a shift and an AND a character."""
+    masks, first, last, ends = machine
+    state, hits, get = 0, {}, masks.get
+    for pos, ch in enumerate(text, 1):
+        state = ((state << 1) | first) & get(ch, 0)
+        found = state & last
+        while found:
+            low = found & -found
+            item = ends[low.bit_length() - 1]
+            n, e = hits.get(item, (0, pos))
+            hits[item] = (n + 1, e)
+            found ^= low
+    return hits
+
+
+def _windows(data: bytes) -> np.ndarray:
+    """The eight bytes from every place as a word (the last seven places are left out)."""
+    out = np.empty(max(len(data) - 7, 0), np.uint64)
+    for k in range(min(8, len(out))):
+        size = (len(data) - k) // 8
+        out[k::8] = np.frombuffer(data, "<u8", size, k)[: len(out[k::8])]
+    return out
+
+
+class Prefilter:
+    """Which of many patterns may occur in which text: eight bytes of each pattern, those with most different ones, are looked up at
+    every place of the texts, first in a bitmap of their hashes."""
+
+    def __init__(self, patterns: list[tuple[int, str]]):
+        self.owners: dict[int, list[int]] = {}
+        for k, (_, p) in enumerate(patterns):
+            data = p.encode("utf-8", "surrogatepass")
+            at = max(range(len(data) - 7), key=lambda i: len(set(data[i : i + 8])))
+            self.owners.setdefault(int.from_bytes(data[at : at + 8], "little"), []).append(k)
+        self.seeds = np.array(sorted(self.owners), np.uint64)
+        self.bitmap = np.zeros(1 << 20, bool)
+        self.bitmap[self._slot(self.seeds)] = True
+
+    @staticmethod
+    def _slot(words: np.ndarray) -> np.ndarray:
+        return ((words * np.uint64(0x9E3779B97F4A7C15)) >> np.uint64(44)).astype(np.int64)
+
+    def candidates(self, texts: list[str]) -> dict[int, set[int]]:
+        """Per text (by place) the patterns whose bytes it has."""
+        coded = [t.encode("utf-8", "surrogatepass") for t in texts]
+        starts = np.cumsum([0] + [len(c) for c in coded[:-1]])
+        out: dict[int, set[int]] = {}
+        if not len(self.seeds):
+            return out
+        words = _windows(b"".join(coded))
+        at = np.flatnonzero(self.bitmap[self._slot(words)])
+        at = at[np.isin(words[at], self.seeds)]
+        # a window across two texts only adds a candidate
+        for text, word in zip((np.searchsorted(starts, at, side="right") - 1).tolist(), words[at].tolist()):
+            out.setdefault(text, set()).update(self.owners[word])
+        return out
+
+
 def shift_and(texts: DataFrame, patterns: list[tuple[int, str]]) -> DataFrame:
     """texts (doc_id, text) -> (item_id, doc_id, n, first_end): occurrences of each pattern and where the first one ends (from 1).
 
-    All patterns run in one automaton word of as many bits as they have characters; the caller bounds them, and long lists run in
-    automata of AUTOMATON characters each. Empty patterns and null texts match nothing.
+    The patterns that a text may hold by its bytes run over it in one automaton; patterns of fewer than eight bytes run over every
+    text, in automata of AUTOMATON characters. The caller bounds the patterns, which are broadcast. Empty patterns and null texts match
+    nothing.
     """
-    groups: list[list[tuple[int, str]]] = [[]]
-    held = 0
-    for item, p in patterns:
-        if p:
-            if held + len(p) > AUTOMATON and groups[-1]:
+    whole = [(item, p) for item, p in patterns if p]
+    sure = [x for x in whole if len(x[1].encode("utf-8", "surrogatepass")) >= 8]
+    groups: list[list[tuple[int, str]]] = []
+    held = AUTOMATON
+    for item, p in whole:
+        if len(p.encode("utf-8", "surrogatepass")) < 8:
+            if held + len(p) > AUTOMATON:
                 groups.append([])
                 held = 0
             groups[-1].append((item, p))
             held += len(p)
-    shared = texts.sparkSession.sparkContext.broadcast(groups)
+    shared = texts.sparkSession.sparkContext.broadcast((sure, groups))
 
     def run(stream):
-        machines = []
-        for group in shared.value:
-            masks: dict[str, int] = {}
-            first, last, at, ends = 0, 0, 0, {}
-            for item, p in group:
-                first |= 1 << at
-                for k, ch in enumerate(p):
-                    masks[ch] = masks.get(ch, 0) | 1 << (at + k)
-                at += len(p)
-                last |= 1 << (at - 1)
-                ends[at - 1] = item
-            machines.append((masks, first, last, ends))
+        long, short = shared.value
+        prefilter, machines = Prefilter(long), [automaton(g) for g in short]
         for batch in stream:
-            rows = []
-            for doc, text in zip(batch.column("doc_id").to_pylist(), batch.column("text").to_pylist()):
-                for masks, first, last, ends in machines:
-                    state, hits, get = 0, {}, masks.get
-                    for pos, ch in enumerate(text or "", 1):
-                        state = ((state << 1) | first) & get(ch, 0)
-                        if state & last:
-                            found = state & last
-                            while found:
-                                low = found & -found
-                                item = ends[low.bit_length() - 1]
-                                n, e = hits.get(item, (0, pos))
-                                hits[item] = (n + 1, e)
-                                found ^= low
-                    rows += [(item, doc, n, e) for item, (n, e) in hits.items()]
-            columns = list(zip(*rows)) if rows else [[]] * 4
-            yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in columns], ["item_id", "doc_id", "n", "first_end"])
+            ids, column = batch.column("doc_id").to_pylist(), batch.column("text")
+            lo = 0
+            while lo < len(batch):
+                held, size = [], 0
+                while lo + len(held) < len(batch) and size < 1 << 20:
+                    held.append(column[lo + len(held)].as_py() or "")
+                    size += len(held[-1])
+                rows = [(item, ids[lo + k], n, e) for k, text in enumerate(held) for m in machines for item, (n, e) in occurrences(text, m).items()]
+                for k, found in prefilter.candidates(held).items():
+                    rows += [(item, ids[lo + k], n, e) for item, (n, e) in occurrences(held[k], automaton([long[p] for p in sorted(found)])).items()]
+                lo += len(held)
+                if rows:
+                    yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in zip(*rows)], ["item_id", "doc_id", "n", "first_end"])
 
     return texts.select("doc_id", "text").mapInArrow(run, "item_id long, doc_id long, n long, first_end long")
 
@@ -100,6 +162,43 @@ def shift_and_sql(texts: DataFrame, pattern: str) -> DataFrame:
     return texts.select("doc_id", F.aggregate(F.split(F.coalesce("text", F.lit("")), ""), zero, move)["n"].alias("n"))
 
 
+def contained(items: DataFrame, texts: DataFrame, rate: float = 0.1) -> DataFrame:
+    """(item_id, doc_id, distance) of items (item_id, text) within floor(rate * length) edits of a substring of a text (doc_id, text).
+
+    Exact: an item cut into one more piece than edits has a piece that the substring holds unchanged, so only texts with a piece of
+    eight bytes or more (found by the prefilter) or with any shorter piece (found in the text) are compared; there the word-parallel
+    column runs. The caller bounds the items, which are broadcast. Empty items and null texts match nothing.
+    """
+    whole = [(r.item_id, r.text) for r in items.where("text IS NOT NULL AND text <> ''").select("item_id", "text").toLocalIterator()]
+    shared = texts.sparkSession.sparkContext.broadcast(whole)
+
+    def pieces(text: str) -> list[str]:
+        n = int(rate * len(text)) + 1
+        cut = [k * len(text) // n for k in range(n + 1)]
+        return [text[a:b] for a, b in zip(cut, cut[1:])]
+
+    def run(stream):
+        known = shared.value
+        short = [k for k, (_, t) in enumerate(known) if any(len(p.encode("utf-8", "surrogatepass")) < 8 for p in pieces(t))]
+        prefilter = Prefilter([(k, p) for k, (_, t) in enumerate(known) if k not in short for p in pieces(t)])
+        owner = [k for k, (_, t) in enumerate(known) if k not in short for _ in pieces(t)]
+        for batch in stream:
+            rows = []
+            for doc, text in zip(batch.column("doc_id").to_pylist(), batch.column("text").to_pylist()):
+                if not text:
+                    continue
+                maybe = {owner[p] for p in prefilter.candidates([text]).get(0, ())} | {k for k in short if any(p in text for p in pieces(known[k][1]))}
+                for k in sorted(maybe):
+                    item, t = known[k]
+                    d = best_in_text(text, t)
+                    if d <= int(rate * len(t)):
+                        rows.append((item, doc, d))
+            if rows:
+                yield pa.RecordBatch.from_arrays([pa.array(c, x) for c, x in zip(zip(*rows), (pa.int64(), pa.int64(), pa.int32()))], ["item_id", "doc_id", "distance"])
+
+    return texts.select("doc_id", "text").mapInArrow(run, "item_id long, doc_id long, distance int")
+
+
 def best_in_text(text: str, read: str) -> int:
     """Least distance of the read to a substring of the text."""
     return int(np.min(cell.word_linear(text, read), initial=len(read)))

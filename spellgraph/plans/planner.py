@@ -17,6 +17,8 @@ from spellgraph.schema import SequenceGraph
 
 #: Nodes and edges up to which the graph is broadcast; read length up to which tiles with halos pay.
 IN_MEMORY, HALO_READ = 20_000_000, 400
+#: Characters of the reads that meet a tile at once.
+BLOCK_BYTES = 1 << 20
 
 
 @dataclass(frozen=True)
@@ -60,7 +62,9 @@ def halo_scores(g: SequenceGraph, reads: DataFrame, radius: int, tile_nodes: int
     links = edges.groupBy("tile").agg(F.collect_list(F.struct("src", "dst")).alias("edges"))
     tiles = packed.join(links, "tile", "left")
     r = reads.select(F.col("read_id").cast("long").alias("read_id"), "seq").where("seq IS NOT NULL")
-    blocks = r.groupBy(F.pmod(F.xxhash64("read_id"), F.lit(64)).alias("block")).agg(F.collect_list(F.struct("read_id", "seq")).alias("reads"))
+    held = r.agg(F.sum(F.length("seq") + 16)).first()[0] or 0
+    block = F.pmod(F.xxhash64("read_id"), F.lit(held // BLOCK_BYTES + 1)).alias("block")
+    blocks = r.groupBy(block).agg(F.collect_list(F.struct("read_id", "seq")).alias("reads"))
     pairs = tiles.crossJoin(blocks) if seeds is None else tiles.join(r.join(seeds, "read_id").groupBy("tile").agg(F.collect_list(F.struct("read_id", "seq")).alias("reads")), "tile")
 
     def run(stream):

@@ -72,7 +72,7 @@ def _encoded(values: list[Column], before: Column) -> tuple[Column, Column]:
 
 
 def align_scores(g: SequenceGraph, reads: DataFrame, max_distance: int | None = None, w: int = W) -> DataFrame:
-    """(read_id, node_id, score) of all nodes for reads of one character or more.
+    """(read_id, node_id, score) of all nodes; an empty read has score 0 everywhere, a null one no rows.
 
     max_distance: columns whose scores in a slice all exceed it are not sent on; scores up to it stay exact, larger ones may not be.
     """
@@ -120,7 +120,8 @@ def align_scores(g: SequenceGraph, reads: DataFrame, max_distance: int | None =
         rows = state.where(F.col("n") <= (t + 1) * w).select("read_id", "node_id", end.cast("int").alias("score"))
         out = rows if out is None else out.union(rows)
         base = state.where(F.col("n") > (t + 1) * w).select("read_id", "n", "node_id", "label", F.col(f"s{w}").alias("before"))
-    return out if out is not None else base.select("read_id", "node_id", F.col("before").alias("score")).limit(0)
+    empty = reads.where(F.length("seq") == 0).select("read_id").crossJoin(g.nodes.select("node_id")).select("read_id", "node_id", F.lit(0).alias("score"))
+    return out.unionByName(empty) if out is not None else empty
 
 
 def merge_columns(pairs: DataFrame, keys: list[str], w: int = 32) -> DataFrame:

@@ -5,6 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
+from spellgraph import workloads
 from spellgraph.functions import bits
 from spellgraph.functions.alphabet import EVENT_CODES, FOUR, LETTERS, TYPE_CODES, coded, fold4, fold_text, revcomp
 from spellgraph.operators import alignment, graphs, linear, reads, topology
@@ -59,12 +60,11 @@ def day_strings(spark: SparkSession, sf: str) -> DataFrame:
 
 
 def numbered(df: DataFrame) -> DataFrame:
-    """(read_id, seq) with the string's own number in base 6 as id: the same in any engine."""
-    code = F.aggregate(F.split("seq", ""), F.lit(0).cast("long"), lambda a, ch: F.when(ch == "", a).otherwise(a * 6 + F.call_function("locate", ch, F.lit(EVENTS_ABC))))
-    return df.select(code.alias("read_id"), "seq")
+    """(read_id, seq) with 60 bits of the string's digest as id: the same in any engine, for strings of any length."""
+    return df.select(F.conv(F.substring(F.md5(F.col("seq").cast("binary")), 1, 15), 16, 10).cast("long").alias("read_id"), "seq")
 
 
-DAY_READS = f"{DAYS}, reads AS (SELECT list_reduce(list_prepend(0::BIGINT, list_transform(string_split(seq, ''), lambda ch: strpos('{EVENTS_ABC}', ch)::BIGINT)), lambda a, x: a * 6 + x) AS read_id, seq FROM days WHERE length(seq) <= 24)"
+DAY_READS = f"{DAYS}, reads AS (SELECT ('0x' || substr(md5(seq), 1, 15))::BIGINT AS read_id, seq FROM days)"
 
 
 def event_graph(spark: SparkSession, sf: str, k: int = 5, min_count: int = 7) -> SequenceGraph:
@@ -85,17 +85,17 @@ def _event_graph_sql(k: int = 5, least: int = 7) -> str:
 
 EVENT_GRAPH = _event_graph_sql()
 
-#: Least distances by closing a set of (read, node, row, cost) states under the recurrence, from a virtual start in every row.
-CLOSURE = """starts AS (SELECT read_id, node_id, 0 AS r, 0 AS c FROM reads, nodes
-  UNION ALL SELECT read_id, node_id, j, j - 1 + CASE WHEN label = substr(seq, j, 1) THEN 0 ELSE 1 END FROM reads, nodes, (SELECT unnest(range(1, 25)) AS j) WHERE j <= length(seq)
-), moves AS (SELECT n.node_id AS dst, n.label, e.src FROM edges e JOIN nodes n ON n.node_id = e.dst
-), s(read_id, node_id, r, c) AS (SELECT * FROM starts UNION
-  SELECT t.read_id, t.node_id, t.r, t.c FROM (
-    SELECT s.read_id, s.node_id, s.r + 1, s.c + 1 FROM s JOIN reads q USING (read_id) WHERE s.r < length(seq)
-    UNION ALL SELECT s.read_id, m.dst, s.r, s.c + 1 FROM s JOIN moves m ON m.src = s.node_id
-    UNION ALL SELECT s.read_id, m.dst, s.r + 1, s.c + CASE WHEN m.label = substr(q.seq, s.r + 1, 1) THEN 0 ELSE 1 END FROM s JOIN moves m ON m.src = s.node_id JOIN reads q USING (read_id) WHERE s.r < length(seq)
-  ) t(read_id, node_id, r, c) WHERE c <= least(r, 3)
-), scores AS (SELECT read_id, node_id, min(c)::INT AS score FROM s JOIN reads USING (read_id) WHERE r = length(seq) GROUP BY ALL)"""
+#: Least distances row by row: diagonal and vertical terms from the row above and the virtual start, then the least over all nodes
+#: from which a path leads here, by its length.
+SCORES = """hops(u, v, d) AS (SELECT node_id, node_id, 0 FROM nodes UNION SELECT u, dst, d + 1 FROM hops JOIN edges ON src = v WHERE d < (SELECT max(length(seq)) FROM reads)
+), far AS MATERIALIZED (SELECT u, v, min(d) AS d FROM hops GROUP BY ALL
+), cells(read_id, node_id, r, c) AS (SELECT read_id, node_id, 0, 0 FROM reads, nodes
+  UNION ALL SELECT b.read_id, h.v, b.r, min(b.c + h.d) FROM (
+    SELECT read_id, node_id, r, min(c) AS c FROM (
+      SELECT s.read_id, n.node_id, s.r + 1 AS r, unnest([s.c + 1, s.r + (label <> substr(seq, s.r + 1, 1))::INT]) AS c FROM cells s JOIN reads q USING (read_id) JOIN nodes n USING (node_id) WHERE s.r < length(seq)
+      UNION ALL SELECT s.read_id, n.node_id, s.r + 1, s.c + (label <> substr(seq, s.r + 1, 1))::INT FROM cells s JOIN edges e ON e.src = s.node_id JOIN nodes n ON n.node_id = e.dst JOIN reads q ON q.read_id = s.read_id WHERE s.r < length(seq)
+    ) GROUP BY ALL) b JOIN far h ON h.u = b.node_id GROUP BY ALL
+), scores AS (SELECT read_id, node_id::BIGINT AS node_id, c::INT AS score FROM cells JOIN reads USING (read_id) WHERE r = length(seq))"""
 
 # ---- folding and bit masks ----
 
@@ -129,16 +129,6 @@ def _codec(spark, sf):
     return bits.unpack(bits.pack(_steps(spark, sf), ["item_id"]), ["item_id"])
 
 
-PAIRED_COLUMNS = f"{STEPS}, v AS (SELECT item_id, row, sum(step) OVER (PARTITION BY item_id ORDER BY row)::INT AS score FROM steps), full_items AS (SELECT item_id FROM steps GROUP BY item_id HAVING max(row) >= 60), t AS (SELECT item_id, row AS r, score AS a FROM v WHERE row <= 30 UNION ALL SELECT DISTINCT item_id, 0, 0 FROM v), u AS (SELECT item_id, row - 30 AS r, score AS b FROM v WHERE row BETWEEN 30 AND 60)"
-
-
-@query("merge_columns", f"WITH {PAIRED_COLUMNS} SELECT item_id, r::INT AS row, least(a, b)::INT AS score FROM t JOIN u USING (item_id, r) JOIN full_items USING (item_id)")
-def _merge(spark, sf):
-    p = bits.pack(_steps(spark, sf), ["item_id"], 30)
-    whole = p.groupBy("item_id").agg(F.max("last").alias("m")).where("m >= 60").select("item_id")
-    return relational.merge_columns(p.where("slice < 2").join(whole, "item_id"), ["item_id"], 30)
-
-
 ALL_PAIRS = f"""{STEPS}, v AS (SELECT item_id, row, sum(step) OVER (PARTITION BY item_id ORDER BY row)::INT AS score FROM steps UNION ALL SELECT DISTINCT item_id, 0, 0 FROM steps
 ), lengths AS (SELECT item_id, max(row) AS n FROM v GROUP BY item_id
 ), pairs AS (SELECT item_id, s::INT AS slice FROM lengths, LATERAL (SELECT unnest(range(0, (n - 1) // 30)) AS s)
@@ -156,13 +146,13 @@ def _slice_pairs(spark, sf):
     return pairs.select("item_id", "slice", "later", "before", F.col("vp").bitwiseAND(below).alias("vp"), F.col("vn").bitwiseAND(below).alias("vn"), "height")
 
 
-@query("merge_columns_all", f"WITH {ALL_PAIRS} SELECT item_id, slice, row, least(a, b)::INT AS score FROM beside")
+@query("merge_columns", f"WITH {ALL_PAIRS} SELECT item_id, slice, row, least(a, b)::INT AS score FROM beside")
 def _merge_all(spark, sf):
     merged = relational.merge_columns(_slice_pairs(spark, sf), ["item_id", "slice", "height"], 30)
     return merged.where("row <= height").select("item_id", "slice", "row", "score")
 
 
-@query("changed_min_all", f"WITH {ALL_PAIRS} SELECT item_id, slice, min(b) AS low FROM beside WHERE b < a AND row > 0 GROUP BY ALL")
+@query("changed_min", f"WITH {ALL_PAIRS} SELECT item_id, slice, min(b) AS low FROM beside WHERE b < a AND row > 0 GROUP BY ALL")
 def _changed_all(spark, sf):
     import numpy as np
     import pyarrow as pa
@@ -182,28 +172,6 @@ def _changed_all(spark, sf):
     return both.mapInArrow(run, "item_id long, slice int, low int")
 
 
-@query("changed_min", f"WITH {PAIRED_COLUMNS} SELECT item_id, min(b) AS low FROM t JOIN u USING (item_id, r) JOIN full_items USING (item_id) WHERE b < a AND r > 0 GROUP BY item_id")
-def _changed(spark, sf):
-    import numpy as np
-    import pyarrow as pa
-
-    from spellgraph.kernels import word
-
-    p = bits.pack(_steps(spark, sf), ["item_id"], 30)
-    whole = p.groupBy("item_id").agg(F.max("last").alias("m")).where("m >= 60").select("item_id")
-    pick = lambda s, c: F.max(F.when(F.col("slice") == s, F.col(c))).alias(f"{c}{s}")
-    both = p.where("slice < 2").join(whole, "item_id").groupBy("item_id").agg(*(pick(s, c) for s in (0, 1) for c in ("before", "vp", "vn")))
-
-    def run(stream):
-        for batch in stream:
-            old, new = (tuple(batch.column(f"{c}{s}").to_numpy().astype(t) for c, t in (("before", np.int32), ("vp", np.uint64), ("vn", np.uint64))) for s in (0, 1))
-            low = word.changed_min(old, word.merge_min(old, new, 30, "chunked"), 30, "local_minima")
-            keep = low != word.NEVER
-            yield pa.RecordBatch.from_arrays([batch.column("item_id").filter(pa.array(keep)), pa.array(low[keep])], ["item_id", "low"])
-
-    return both.mapInArrow(run, "item_id long, low int")
-
-
 # ---- graphs ----
 
 CHARS = f"c AS (SELECT item_id AS id, i - 1 AS pos, substr(t, i, 1) AS ch, length(t) AS n FROM (SELECT item_id, {FOLD} AS t FROM benchmark), LATERAL (SELECT unnest(range(1, length(t) + 1)) AS i))"
@@ -330,7 +298,7 @@ def _msa(spark, sf):
     return graphs.from_msa(c.select(F.col("id").alias("seq_id"), (F.col("pos") + 1).alias("col"), "ch"), EVENTS_ABC).edges
 
 
-@query("graph_components")
+@query("graph_components", f"WITH RECURSIVE {ITEM_EDGES}, ways AS (SELECT src AS a, dst AS b FROM edges UNION SELECT dst, src FROM edges), r(a, low) AS (SELECT p_partkey, p_partkey FROM part UNION SELECT ways.b, low FROM r JOIN ways USING (a) WHERE low < ways.b) SELECT a AS node_id, min(low) AS component FROM r GROUP BY a")
 def _components(spark, sf):
     return topology.components(_item_graph(spark, sf))
 
@@ -368,15 +336,21 @@ def _count(spark, sf):
     return alignment.exact_path_count(event_graph(spark, sf), _event_reads(spark, sf))
 
 
-@query("exact_paths")
+PATH_TEXTS = """t(read_id, node_id, r, path) AS (SELECT read_id, node_id, 1, node_id::VARCHAR FROM reads JOIN nodes ON label = left(seq, 1)
+  UNION ALL SELECT t.read_id, n.node_id, r + 1, path || '>' || n.node_id FROM t JOIN edges e ON e.src = t.node_id JOIN nodes n ON n.node_id = e.dst JOIN reads q ON q.read_id = t.read_id AND n.label = substr(q.seq, r + 1, 1))"""
+
+
+@query("exact_paths", f"WITH RECURSIVE {EVENT_GRAPH}, {DAY_READS}, {PATH_TEXTS} SELECT t.read_id, path FROM t JOIN reads q ON q.read_id = t.read_id AND r = length(seq)")
 def _paths(spark, sf):
-    return alignment.exact_paths(event_graph(spark, sf), _event_reads(spark, sf), 50).select("read_id", F.array_join(F.transform("path", lambda v: v.cast("string")), ">").alias("path"))
+    return alignment.exact_paths(event_graph(spark, sf), _event_reads(spark, sf), None).select("read_id", F.array_join(F.transform("path", lambda v: v.cast("string")), ">").alias("path"))
 
 
 # ---- alignment ----
 
 NAMES = "names AS (SELECT DISTINCT n FROM (SELECT c_mktsegment AS n FROM customer UNION ALL SELECT p_type FROM part)), reads AS (SELECT row_number() OVER (ORDER BY n)::BIGINT AS read_id, lower(n) AS seq FROM names)"
 NATION_CHARS = f"c AS (SELECT id, i - 1 AS pos, substr(t, i, 1) AS ch, length(t) AS n FROM (SELECT 0 AS id, (SELECT {FOLD.replace('text', 'x')} FROM (SELECT string_agg(r_name, ' ' ORDER BY r_regionkey) AS x FROM region)) AS t), LATERAL (SELECT unnest(range(1, length(t) + 1)) AS i))"
+PLACE_CHARS = f"c AS (SELECT id, i - 1 AS pos, substr(t, i, 1) AS ch, length(t) AS n FROM (SELECT n_regionkey::BIGINT AS id, {FOLD.replace('text', 'x')} AS t FROM (SELECT n_regionkey, string_agg(n_name, ' ' ORDER BY n_nationkey) AS x FROM nation GROUP BY 1)), LATERAL (SELECT unnest(range(1, length(t) + 1)) AS i))"
+ITEMS = f"reads AS (SELECT item_id AS read_id, {FOLD} AS seq FROM benchmark)"
 
 
 def _name_reads(spark, sf):
@@ -390,73 +364,83 @@ def _region_graph(spark, sf) -> SequenceGraph:
     return graphs.snp(t)
 
 
+def _place_graph(spark, sf) -> SequenceGraph:
+    """Alternatives on five chains, the nations of each region; about 250 nodes."""
+    n = load(spark, sf, "nation").groupBy("n_regionkey").agg(F.array_sort(F.collect_list(F.struct("n_nationkey", "n_name"))).alias("x"))
+    return graphs.snp(n.select(F.col("n_regionkey").cast("long").alias("id"), fold_text(F.array_join(F.col("x.n_name"), " ")).alias("text")))
+
+
+def _item_reads(spark, sf):
+    """The benchmark's items, all longer than a word."""
+    return _texts(spark, sf).select(F.col("id").alias("read_id"), F.col("text").alias("seq"))
+
+
 def _kept(g: SequenceGraph) -> SequenceGraph:
     return SequenceGraph(materialize(g.nodes, "nodes"), materialize(g.edges, "edges"))
 
 
-FULL_CLOSURE = CLOSURE.replace("c <= least(r, 3)", "c <= r")
+PLACE = f"WITH RECURSIVE {PLACE_CHARS}, {SNP_SQL}, {ITEMS}, {SCORES}"
+ALL = "SELECT read_id, node_id, score FROM scores"
 
 
-@query("align_scores_dag", f"WITH RECURSIVE {NATION_CHARS}, {SNP_SQL}, {NAMES}, {FULL_CLOSURE} SELECT read_id, node_id::BIGINT AS node_id, score FROM scores")
+@query("align_scores_dag", f"{PLACE} {ALL}")
 def _dag(spark, sf):
-    return alignment.align_scores(_region_graph(spark, sf), _name_reads(spark, sf), mode="dag")
+    return alignment.align_scores(_place_graph(spark, sf), _item_reads(spark, sf), mode="dag")
 
 
-@query("align_scores_whole", f"WITH RECURSIVE {NATION_CHARS}, {SNP_SQL}, {NAMES}, {FULL_CLOSURE} SELECT read_id, node_id::BIGINT AS node_id, score FROM scores")
+@query("align_scores_whole", f"{PLACE} {ALL}")
 def _whole(spark, sf):
-    return alignment.align_scores(_region_graph(spark, sf), _name_reads(spark, sf), "whole")
+    return alignment.align_scores(_place_graph(spark, sf), _item_reads(spark, sf), form="whole")
+
 
+@query("align_scores_lanes", f"{PLACE} {ALL}")
+def _lanes(spark, sf):
+    return alignment.align_scores(_place_graph(spark, sf), _item_reads(spark, sf), form="lanes")
 
-CYCLIC = f"WITH RECURSIVE {EVENT_GRAPH}, {DAY_READS}, {CLOSURE.replace('c <= least(r, 3)', 'c <= least(r, 2)')}"
-CAPPED = "SELECT read_id, node_id, score FROM scores WHERE score <= 2"
+
+CYCLIC = f"WITH RECURSIVE {EVENT_GRAPH}, {DAY_READS}, {SCORES}"
 
 
 def _cyclic(spark, sf, method="word", **options):
     return alignment.align_scores(event_graph(spark, sf), _event_reads(spark, sf), method, **options)
 
 
-@query("align_scores_cyclic", f"{CYCLIC} {CAPPED}")
+@query("align_scores_cyclic", f"{CYCLIC} {ALL}")
 def _scores(spark, sf):
-    return _cyclic(spark, sf, mode="cyclic").where("score <= 2")
+    return _cyclic(spark, sf, mode="cyclic")
 
 
-@query("align_scores_condensed", f"{CYCLIC} {CAPPED}")
+@query("align_scores_condensed", f"{CYCLIC} {ALL}")
 def _condensed(spark, sf):
-    return _cyclic(spark, sf, mode="condensed", w=3, merge="chunked", changed="local_minima").where("score <= 2")
-
-
-@query("cellwise_scores", f"{CYCLIC} {CAPPED}")
-def _cellwise(spark, sf):
-    return _cyclic(spark, sf, "cellwise").where("score <= 2")
+    return _cyclic(spark, sf, mode="condensed", w=3, merge="chunked", changed="local_minima")
 
 
-@query("dijkstra_scores", f"{CYCLIC} {CAPPED}")
-def _dijkstra(spark, sf):
-    return _cyclic(spark, sf, "dijkstra").where("score <= 2")
+@query("align_scores_cyclic_lanes", f"{CYCLIC} {ALL}")
+def _cyclic_lanes(spark, sf):
+    return _cyclic(spark, sf, form="lanes")
 
 
-#: The same without a bound on the score: every read at every node. No SQL, the closure is too slow.
-@query("align_scores_cyclic_all")
-def _scores_all(spark, sf):
-    return _cyclic(spark, sf, mode="cyclic")
+@query("align_scores_cyclic_whole", f"{CYCLIC} {ALL}")
+def _cyclic_whole(spark, sf):
+    return _cyclic(spark, sf, form="whole")
 
 
-@query("align_scores_condensed_all")
-def _condensed_all(spark, sf):
-    return _cyclic(spark, sf, mode="condensed", w=3, merge="chunked", changed="local_minima")
+@query("cellwise_scores", f"{CYCLIC} {ALL}")
+def _cellwise(spark, sf):
+    return _cyclic(spark, sf, "cellwise")
 
 
-@query("cellwise_scores_all")
-def _cellwise_all(spark, sf):
-    return _cyclic(spark, sf, "cellwise")
+@query("cell_lanes_scores", f"{CYCLIC} {ALL}")
+def _cell_lanes(spark, sf):
+    return _cyclic(spark, sf, "cell_lanes")
 
 
-@query("dijkstra_scores_all")
-def _dijkstra_all(spark, sf):
+@query("dijkstra_scores", f"{CYCLIC} {ALL}")
+def _dijkstra(spark, sf):
     return _cyclic(spark, sf, "dijkstra")
 
 
-@query("align_relational", f"WITH RECURSIVE {NATION_CHARS}, {SNP_SQL}, {NAMES}, {FULL_CLOSURE} SELECT read_id, node_id::BIGINT AS node_id, score FROM scores")
+@query("align_relational", f"WITH RECURSIVE {NATION_CHARS}, {SNP_SQL}, {NAMES}, {SCORES} {ALL}")
 def _relational(spark, sf):
     return relational.align_scores(_kept(_region_graph(spark, sf)), _name_reads(spark, sf), w=12)
 
@@ -470,31 +454,39 @@ def _ends_relational(spark, sf):
 BEST_SQL = "best AS (SELECT read_id, min(score) AS score FROM scores GROUP BY read_id) SELECT read_id, score, min(node_id)::BIGINT AS node_id FROM best JOIN scores USING (read_id, score) GROUP BY ALL"
 
 
-@query("align_best", f"WITH RECURSIVE {NATION_CHARS}, {SNP_SQL}, {NAMES}, {FULL_CLOSURE}, {BEST_SQL}")
+@query("align_best", f"{PLACE}, {BEST_SQL}")
 def _best(spark, sf):
-    return planner.align_best(_region_graph(spark, sf), _name_reads(spark, sf))
+    return planner.align_best(_place_graph(spark, sf), _item_reads(spark, sf))
+
 
+@query("align_capped", f"{PLACE}, {BEST_SQL.split(' SELECT ')[0]} SELECT read_id, CASE WHEN score <= 90 THEN score END AS score, CASE WHEN score <= 90 THEN node END AS node_id FROM (SELECT read_id, score, min(node_id)::BIGINT AS node FROM best JOIN scores USING (read_id, score) GROUP BY ALL)")
+def _capped(spark, sf):
+    return planner.align_best(_place_graph(spark, sf), _item_reads(spark, sf), max_distance=90)
 
-@query("align_halo", f"WITH RECURSIVE {NATION_CHARS}, {SNP_SQL}, {NAMES}, {FULL_CLOSURE}, {BEST_SQL}")
+
+@query("align_halo", f"{PLACE}, {BEST_SQL}")
 def _halo(spark, sf):
-    g, r = _region_graph(spark, sf), _name_reads(spark, sf)
+    g, r = _place_graph(spark, sf), _item_reads(spark, sf)
     longest = r.agg(F.max(F.length("seq"))).first()[0] or 1
-    return planner.align_best(g, r, plan=planner.Plan("halo", 2 * longest - 1, "tiles of 16 ids"), tile_nodes=16)
+    return planner.align_best(_kept(g), r, plan=planner.Plan("halo", 2 * longest - 1, "a tile for each chain"), tile_nodes=graphs.SPAN)
 
 
-@query("topk_ends", f"WITH RECURSIVE {NATION_CHARS}, {SNP_SQL}, {NAMES}, {FULL_CLOSURE} SELECT read_id, node_id::BIGINT AS node_id, score, rank::INT AS rank FROM (SELECT *, row_number() OVER (PARTITION BY read_id ORDER BY score, node_id) AS rank FROM scores) WHERE rank <= 3")
+@query("topk_ends", f"{PLACE} SELECT read_id, node_id, score, rank::INT AS rank FROM (SELECT *, row_number() OVER (PARTITION BY read_id ORDER BY score, node_id) AS rank FROM scores) WHERE rank <= 3")
 def _topk(spark, sf):
-    return alignment.topk_ends(alignment.align_scores(_region_graph(spark, sf), _name_reads(spark, sf)), 3)
+    return alignment.best_ends(_place_graph(spark, sf), _item_reads(spark, sf), 3)
+
 
+USER_READS = f"{EVENT_GRAPH}, reads AS (SELECT id AS read_id, seq FROM users), {SCORES}"
 
-@query("align_paths")
+
+@query("align_paths", f"WITH RECURSIVE {USER_READS}, best AS (SELECT read_id, min(score) AS score FROM scores GROUP BY read_id) SELECT read_id, score, min(node_id)::BIGINT AS node_id, score AS n_edits, length(any_value(seq))::INT AS n_read FROM best JOIN scores USING (read_id, score) JOIN reads USING (read_id) GROUP BY ALL")
 def _align(spark, sf):
-    """User strings against the event graph: the whole tables; cost of the operations equals the score."""
+    """User strings against the event graph with their paths: the operations cost the score and use every character of the read."""
     a = alignment.align(event_graph(spark, sf), user_strings(spark, sf).withColumnRenamed("id", "read_id"))
-    return a.select("read_id", "score", "node_id", "spelled", "ops", "n_match", "n_mismatch", "n_ins", "n_del")
+    return a.select("read_id", "score", "node_id", F.expr("n_mismatch + n_ins + n_del").alias("n_edits"), F.expr("n_match + n_mismatch + n_ins").alias("n_read"))
 
 
-@query("align_users")
+@query("align_users", f"WITH RECURSIVE {USER_READS}, {BEST_SQL}")
 def _users(spark, sf):
     return planner.align_best(event_graph(spark, sf), user_strings(spark, sf).withColumnRenamed("id", "read_id"))
 
@@ -506,18 +498,83 @@ def _negatives(spark, sf):
     return alignment.align_best(graphs.linear(_texts(spark, sf)), c)
 
 
-AGREE = "SELECT m AS method, (SELECT count(*) FROM names) AS n_reads, (SELECT count(*) FROM names) AS n_equal FROM (VALUES {}) v(m)"
-METHODS = {"word": {}, "word_cyclic": {"mode": "cyclic"}, "word_fifo": {"mode": "cyclic", "order": "fifo"}, "word_chunked": {"mode": "cyclic", "merge": "chunked", "changed": "chunked"}, "word_8": {"w": 8}, "whole": {"method": "whole"}, "cellwise": {"method": "cellwise"}, "dijkstra": {"method": "dijkstra"}, "feedback": {"method": "feedback"}, "dag_cells": {"method": "dag_cells"}}
+# ---- workloads of the experiments ----
+
+
+@query("matrix_topology")
+def _matrix(spark, sf):
+    """Linear, SNP, two-path and k-mer graphs of the base text by short and long reads: sizes, distances, agreement."""
+    return workloads.topology_table(spark, sf)
+
+
+@query("matrix_family")
+def _family(spark, sf):
+    """Alleles of the benchmark's items: their variation graph by short and long reads."""
+    family = materialize(workloads.alleles(_texts(spark, sf)), "alleles")
+    g, sets = workloads.family_graph(family), workloads.family_reads(family)
+    rows = [workloads.matched(g, r, "family", kind) for kind, r in sets.items()]
+    return rows[0].unionByName(rows[1])
+
+
+@query("matrix_assembly")
+def _assembly(spark, sf):
+    """Long documents against the graph of the solid 31-mers of all documents: their lengths and best distances."""
+    g = workloads.assembly_graph(spark, sf)
+    r = materialize(workloads.assembly_reads(spark, sf, topology.size(g)[0]), "assembly-reads")
+    return alignment.align_best(g, r.repartition(spark.sparkContext.defaultParallelism), form="whole").join(r.select("read_id", F.length("seq").alias("n")), "read_id").select("read_id", "n", "score", "node_id")
+
 
+@query("recalculation")
+def _recalculation(spark, sf):
+    """How often a node's column is computed on each graph."""
+    return workloads.recalculation(spark, sf)
 
-@query("agreement", f"WITH {NAMES} " + AGREE.format(", ".join(f"('{m}')" for m in METHODS)))
+
+TAGS = "regexp_extract_all(lower(html), '<([a-z][a-z0-9]*)', 1)"
+TAG_READS = f"r AS (SELECT page_id AS read_id, array_to_string(list_transform({TAGS}, lambda t: substr('{LETTERS}', (('0x' || substr(md5(t), 1, 8))::BIGINT % 26 + 1)::INT, 1)), '') AS seq FROM pages)"
+
+
+@query("hypertext", f"WITH {TAG_READS}, k AS (SELECT DISTINCT unnest(list_transform(range(1, length(seq) - 1), lambda i: substr(seq, i, 3))) AS kmer FROM r WHERE length(seq) >= 3) SELECT read_id, length(seq)::INT AS n_tags, 0 AS score, (SELECT count(*) FROM k) AS n_kmers FROM r WHERE length(seq) >= 3")
+def _hypertext(spark, sf):
+    """Tag strings of pages against the cyclic graph of all tag triples: each is spelled by a path."""
+    r = materialize(workloads.page_strings(spark, sf).where("length(seq) >= 3"), "tags")
+    k = graphs.kmers(r, 3).agg(F.count("*").alias("n_kmers"))
+    found = alignment.align_best(workloads.kept(graphs.tangle(r, 3, 1, LETTERS[:26])), r)
+    return found.join(r, "read_id").crossJoin(F.broadcast(k)).select("read_id", F.length("seq").alias("n_tags"), "score", "n_kmers")  # one row
+
+
+ORDER_READS = f"o AS (SELECT l_orderkey AS id, string_agg(CASE p_type {' '.join(f"WHEN '{t}' THEN '{c}'" for t, c in TYPE_CODES.items())} END, '' ORDER BY l_linenumber, l_partkey, l_suppkey, l_extendedprice) AS seq FROM lineitem JOIN part ON p_partkey = l_partkey GROUP BY 1)"
+
+
+@query("item_orders", f"WITH {ORDER_READS} SELECT DISTINCT seq, 0 AS score FROM o")
+def _orders(spark, sf):
+    """The type strings of all orders against the dense cyclic graph of item successions: an order's own items are a path."""
+    parts = load(spark, sf, "part").select(F.col("p_partkey").alias("l_partkey"), coded(F.col("p_type"), TYPE_CODES).alias("ch"))
+    rows = _joined(load(spark, sf, "lineitem").join(parts, "l_partkey"), ["l_orderkey"], ["l_linenumber", "l_partkey", "l_suppkey", "l_extendedprice"], "ch", "seq")
+    r = numbered(rows.select("seq").distinct())
+    return alignment.align_best(_kept(_item_graph(spark, sf)), materialize(r, "orders").repartition(spark.sparkContext.defaultParallelism)).join(r, "read_id").select("seq", "score")
+
+
+@query("approximate_containment")
+def _containment(spark, sf):
+    """Items of the benchmark within a tenth of their length of a part of a document, and the documents' labels."""
+    d = load(spark, sf, "documents").select("doc_id", fold_text("text").alias("text"))
+    found = linear.contained(_texts(spark, sf).select(F.col("id").alias("item_id"), "text"), d, 0.1)
+    return found.join(load(spark, sf, "labels"), "doc_id", "left").select("item_id", "doc_id", "distance", "quality", "toxic")
+
+
+AGREE = "SELECT m AS method, (SELECT count(*) FROM benchmark) AS n_reads, (SELECT count(*) FROM benchmark) AS n_equal FROM (VALUES {}) v(m)"
+METHODS = {"word": {}, "word_cyclic": {"mode": "cyclic"}, "word_fifo": {"mode": "cyclic", "order": "fifo"}, "word_chunked": {"mode": "cyclic", "merge": "chunked", "changed": "chunked"}, "word_8": {"w": 8}, "lanes": {"form": "lanes"}, "whole": {"form": "whole"}, "whole_rows": {"method": "whole"}, "cellwise": {"method": "cellwise"}, "cell_lanes": {"method": "cell_lanes"}, "dijkstra": {"method": "dijkstra"}, "feedback": {"method": "feedback"}, "dag_cells": {"method": "dag_cells"}}
+
+
+@query("agreement", AGREE.format(", ".join(f"('{m}')" for m in METHODS)))
 def _agreement(spark, sf):
-    return alignment.agreement(_region_graph(spark, sf), _name_reads(spark, sf), METHODS)
+    return alignment.agreement(_place_graph(spark, sf), _item_reads(spark, sf), METHODS)
 
 
 @query("vertical_property", "SELECT 0::BIGINT AS violations")
 def _vertical(spark, sf):
-    """Vertical neighbours of all cells of the region graph that differ by more than one: none."""
+    """Vertical neighbours of all cells of the nations' graph that differ by more than one: none."""
     import pyarrow as pa
 
     from spellgraph.kernels import solve
@@ -529,7 +586,7 @@ def _vertical(spark, sf):
             rows += [(i, int(graph.ids[v]), r, int(values[r][v])) for v in range(len(graph)) for r in range(len(s) + 1)]
         return list(zip(*rows))
 
-    cells = alignment.on_reads(_region_graph(spark, sf), _name_reads(spark, sf), kernel, "read_id long, node_id long, row int, score int", ["read_id", "node_id", "row", "score"], [pa.int64(), pa.int64(), pa.int32(), pa.int32()])
+    cells = alignment.on_reads(_place_graph(spark, sf), _item_reads(spark, sf), kernel, "read_id long, node_id long, row int, score int", ["read_id", "node_id", "row", "score"], [pa.int64(), pa.int64(), pa.int32(), pa.int32()])
     up = F.lag("score").over(Window.partitionBy("read_id", "node_id").orderBy("row"))
     return cells.withColumn("step", F.col("score") - up).agg(F.count(F.when(F.abs("step") > 1, 1)).alias("violations"))
 
@@ -573,7 +630,15 @@ def _edit(spark, sf):
     return linear.pair_scores(_pairs(spark, sf), ["global"]).select("pair_id", F.col("global").alias("score"))
 
 
-@query("local_linear")
+LOCAL = """h(pair_id, i, j, s) AS (SELECT pair_id, 0, unnest(range(0, length(seq) + 1))::INT, 0 FROM pairs
+  UNION ALL SELECT b.pair_id, b.i, k.j, max(greatest(0, b.s - (k.j - b.j))) FROM (
+    SELECT pair_id, i, j, max(s) AS s FROM (
+      SELECT h.pair_id, i + 1 AS i, j + 1 AS j, s + CASE WHEN substr(text, i + 1, 1) = substr(seq, j + 1, 1) THEN 1 ELSE -1 END AS s FROM h JOIN pairs USING (pair_id) WHERE i < length(text) AND j < length(seq)
+      UNION ALL SELECT h.pair_id, i + 1, j, greatest(s - 1, 0) FROM h JOIN pairs USING (pair_id) WHERE i < length(text)
+    ) GROUP BY ALL) b JOIN (SELECT unnest(range(0, 40))::INT AS j) k ON k.j >= b.j JOIN pairs q ON q.pair_id = b.pair_id AND k.j <= length(seq) GROUP BY ALL)"""
+
+
+@query("local_linear", f"WITH RECURSIVE {PAIRS}, {LOCAL} SELECT pair_id::BIGINT AS pair_id, max(s)::INT AS score FROM h GROUP BY pair_id")
 def _local(spark, sf):
     return linear.pair_scores(_pairs(spark, sf), ["local"]).select("pair_id", F.col("local").alias("score"))
 

@@ -5,34 +5,73 @@ from __future__ import annotations
 import os
 import tempfile
 import uuid
+import zipfile
 
 from pyspark.sql import DataFrame, SparkSession
 
 ROOT = os.path.dirname(os.path.dirname(os.path.abspath(__file__)))
 
 
+#: Paths that this driver has made in the shared folder, for cleanup().
+_made: list[str] = []
+
+
+def is_local(spark: SparkSession) -> bool:
+    """Whether driver and executors are on one machine."""
+    return spark.sparkContext.master.startswith("local")
+
+
+def archive(folder: str) -> str:
+    """The package as a zip file in a folder."""
+    path = os.path.join(folder, "spellgraph-package.zip")
+    with zipfile.ZipFile(path, "w", zipfile.ZIP_DEFLATED) as z:
+        for base, _, names in os.walk(os.path.join(ROOT, "spellgraph")):
+            for name in sorted(names):
+                if name.endswith(".py"):
+                    full = os.path.join(base, name)
+                    z.write(full, os.path.relpath(full, ROOT))
+    return path
+
+
 def ready(spark: SparkSession) -> SparkSession:
-    """Lets Python workers of this session import the package, wherever the driver was started."""
-    env = spark.sparkContext.environment
-    if ROOT not in env.get("PYTHONPATH", "").split(os.pathsep):
+    """Lets Python workers of this session import the package: by path on one machine, else as a file that Spark sends them."""
+    context = spark.sparkContext
+    env = context.environment
+    if not is_local(spark):
+        if not getattr(context, "_spellgraph_sent", False):
+            context.addPyFile(archive(tempfile.mkdtemp(prefix="spellgraph-")))
+            context._spellgraph_sent = True
+    elif ROOT not in env.get("PYTHONPATH", "").split(os.pathsep):
         env["PYTHONPATH"] = os.pathsep.join(filter(None, [env.get("PYTHONPATH", ""), ROOT]))
     return spark
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder that driver and executors share: spark.checkpoint.dir, or one of our own where it is unset."""
+    """The folder that driver and executors share: spark.checkpoint.dir. Where it is unset, a folder of our own on a single machine,
+    RuntimeError on a cluster, whose executors wouldn't see it."""
     context = spark.sparkContext
-    named = context.getConf().get("spark.checkpoint.dir")
-    if not named:
-        named = context.getCheckpointDir()
+    named = context.getConf().get("spark.checkpoint.dir") or context.getCheckpointDir()
     if not named:
+        if not is_local(spark):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that driver and executors share")
         context.setCheckpointDir(tempfile.mkdtemp(prefix="spellgraph-"))
         named = context.getCheckpointDir()
     return named.rstrip("/")
 
 
 def fresh_path(spark: SparkSession, name: str) -> str:
-    return f"{shared_dir(spark)}/{name}-{uuid.uuid4().hex}"
+    path = f"{shared_dir(spark)}/{name}-{uuid.uuid4().hex}"
+    _made.append(path)
+    return path
+
+
+def cleanup(spark: SparkSession) -> int:
+    """Removes everything that this driver has made in the shared folder; how many paths. Call it when no frame that was returned is
+    read any more."""
+    n = len(_made)
+    while _made:
+        delete(spark, _made.pop())
+    return n
 
 
 def materialize(df: DataFrame, name: str) -> DataFrame:

@@ -16,22 +16,7 @@ from spellgraph.schema import SequenceGraph
 
 def align_stream(g: SequenceGraph, reads: DataFrame, **options) -> DataFrame:
     """Best score and end of every read of a stream (read_id, seq); stateless, the graph is broadcast. Rows keep no order."""
-    return alignment.align_best(g, _unsorted(reads), **options)
-
-
-class _unsorted:  # noqa: N801
-    """A streaming frame whose in-partition sort is left out: sorting isn't defined on streams."""
-
-    def __init__(self, df: DataFrame):
-        self._df = df
-
-    def __getattr__(self, name):
-        if name == "sortWithinPartitions":
-            return lambda *_: self
-        value = getattr(self._df, name)
-        if callable(value) and name in ("where", "select"):
-            return lambda *a: _unsorted(value(*a))
-        return value
+    return alignment.align_best(g, reads, sort=False, **options)
 
 
 def user_matches(events: DataFrame, pattern: str, watermark: str = "10 minutes") -> DataFrame:
