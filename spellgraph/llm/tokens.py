@@ -13,14 +13,13 @@ any file system.
 from __future__ import annotations
 
 import os
-import re
 import struct
 import zlib
 from array import array
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from spellgraph.llm import batches as B
@@ -30,15 +29,13 @@ BLOCK = 4096
 PERCENTILE = 90
 #: Ids after which a segment is closed (a longer document is a segment of its own).
 SEGMENT_IDS = 1 << 18
-#: Words in each of the two generations that a worker's table of known words holds.
-MOST_KNOWN = 500_000
-#: Other pieces that it holds before it starts anew.
-MOST_OTHER = 200_000
-#: Characters that may end a word and always make a pre-token of their own there.
+#: Pieces in a worker's table of known ones, and their ids, beyond which it starts anew; pieces of LONG bytes or more aren't kept.
+MOST_KNOWN, MOST_IDS, LONG = 500_000, 4_000_000, 64
+#: Parts of pieces that it holds beside them before it starts anew.
+MOST_OTHER = 50_000
+#: Characters that never share a pre-token with a letter.
 MARKS = ".,;:!?*%$&#|/()[]{}<>=+-_~^@\"\\"
 END_ID = 0
-#: A space that doesn't lead a word: another white-space character or the end follows.
-_GAP = re.compile(r" (?:\s|\Z)")
 _HEAD = struct.Struct("<IHBBH")
 
 
@@ -112,13 +109,78 @@ def vocabulary(name: str = "byte_bpe_50k.json") -> str:
     return _tokenizer_assets.path(name)
 
 
-class WordEncoder:
-    """Encodes texts with a byte-level BPE tokenizer, each distinct space-led word (led) and other piece (known) once.
+_LETTER, _MARK = np.zeros(256, bool), np.zeros(256, bool)
+_LETTER[0x41:0x5B] = _LETTER[0x61:0x7B] = True
+_MARK[list(MARKS.encode())] = True
+
+
+def _cuts(raw: np.ndarray) -> np.ndarray:
+    """Which of some UTF-8 bytes (with three more behind) may begin a piece: spaces that a character other than white
+    space follows, line feeds between such characters and what follows those, and between a letter and a mark."""
+    at = np.flatnonzero((raw[:-3] == 0x20) | (raw[:-3] == 0x0A))
+    a, b, c = raw[at + 1], raw[at + 2], raw[at + 3]
+    blank = (a <= 0x20) | (a == 0x7F)
+    blank |= (a == 0xC2) & ((b == 0x85) | (b == 0xA0)) | (a == 0xE1) & (b == 0x9A) & (c == 0x80) | (a == 0xE3) & (b == 0x80) & (c == 0x80)
+    blank |= (a == 0xE2) & ((b == 0x80) & ((c <= 0x8A) | (c == 0xA8) | (c == 0xA9) | (c == 0xAF)) | (b == 0x81) & (c == 0x9F))
+    at = at[~blank]
+    feed = at[raw[at] == 0x0A]
+    feed = feed[feed > 0]
+    before = raw[feed - 1]
+    feed = feed[(before > 0x20) & (before < 0x7F)]  # what else comes before may be white space: no cut
+    letter, mark = _LETTER[raw], _MARK[raw]
+    turn = np.flatnonzero(letter[:-4] & mark[1:-3] | mark[:-4] & letter[1:-3]) + 1
+    cut = np.zeros(len(raw), bool)
+    cut[at[raw[at] == 0x20]] = cut[feed] = cut[feed + 1] = cut[turn] = True
+    return cut
+
+
+class Known:
+    """Id sequences by 64-bit keys other than 0: open addressing in arrays, bounded."""
+
+    def __init__(self) -> None:
+        self.mask = (1 << (2 * MOST_KNOWN).bit_length()) - 1
+        self.clear()
+
+    def clear(self) -> None:
+        self.key = np.zeros(self.mask + 1, np.uint64)
+        self.first, self.length = np.zeros(self.mask + 1, np.int32), np.zeros(self.mask + 1, np.int32)
+        self.ids = np.zeros(1 << 16, np.uint32)
+        self.n = self.used = 0
+
+    def find(self, h: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """The slot of each key, and whether it is there."""
+        slot = (h & np.uint64(self.mask)).astype(np.int64)
+        k = self.key[slot]
+        todo = np.flatnonzero((k != h) & (k != 0))
+        while len(todo):
+            slot[todo] = (slot[todo] + 1) & self.mask
+            k = self.key[slot[todo]]
+            todo = todo[(k != h[todo]) & (k != 0)]
+        return slot, self.key[slot] == h
+
+    def add(self, h: np.ndarray, ids: list[bytes]) -> None:
+        """Different keys that aren't there yet."""
+        todo, slot = np.arange(len(h)), (h & np.uint64(self.mask)).astype(np.int64)
+        while len(todo):
+            free = todo[self.key[slot[todo]] == 0]
+            self.key[slot[free]] = h[free]
+            todo = todo[self.key[slot[todo]] != h[todo]]
+            slot[todo] = (slot[todo] + 1) & self.mask
+        flat, lengths = np.frombuffer(b"".join(ids), "<u4"), np.array([len(x) // 4 for x in ids], np.int32)
+        while self.used + len(flat) > len(self.ids):
+            self.ids = np.concatenate((self.ids, np.zeros_like(self.ids)))
+        self.ids[self.used : self.used + len(flat)] = flat
+        self.first[slot], self.length[slot] = self.used + np.cumsum(lengths) - lengths, lengths
+        self.used += len(flat)
+        self.n += len(h)
+
+
+class PieceEncoder:
+    """Encodes texts with a byte-level BPE tokenizer, each distinct piece once.
 
     Such tokenizers never merge across the point before a space that a non-space character follows, so the ids of a text are
-    those of its pieces cut there; likewise around a line feed between other characters, and before the marks that end a word.
-    Words of letters go to the model directly. Led words are kept in two generations of bounded size: a full one becomes the
-    older, from which words still in use are taken over.
+    those of its pieces cut there; likewise around a line feed between other characters, and between letters and marks. Words of
+    letters go to the model directly. Ids of short pieces are kept by 64-bit hashes of their bytes, in tables of bounded size.
     """
 
     def __init__(self, file: str):
@@ -128,8 +190,7 @@ class WordEncoder:
         self.tokenizer = Tokenizer.from_file(file)
         self.tokenizer.encode_special_tokens = True
         self.model = self.tokenizer.model
-        self.led: dict[str, bytes] = {}
-        self.older: dict[str, bytes] = {}
+        self.table = Known()
         self.known: dict[str, bytes] = {}
         printable = [*range(0x21, 0x7F), *range(0xA1, 0xAD), *range(0xAE, 0x100)]
         others = [b for b in range(256) if b not in printable]
@@ -139,112 +200,138 @@ class WordEncoder:
         shown = pre_token.encode().decode("latin-1").translate(self.shown)
         return array("I", [t.id for t in self.model.tokenize(shown)]).tobytes()
 
-    def _keep(self, piece: str, ids: bytes) -> bytes:
-        if len(piece) < 64:
-            if len(self.known) >= MOST_OTHER:
-                self.known.clear()
-            self.known[piece] = ids
-        return ids
-
-    def led_word(self, word: str) -> bytes:
-        """Ids of the word after a space, where the younger generation doesn't have it."""
-        ids = self.older.get(word)
+    def _part(self, part: str) -> bytes:
+        """Ids of a part of a piece, kept if it is short."""
+        ids = self.known.get(part)
         if ids is None:
-            if not word.isalpha():
-                return self.piece(" " + word)
-            ids = self._pre_token(" " + word)
-        if len(word) < 64:
-            if len(self.led) >= MOST_KNOWN:
-                self.older, self.led = self.led, {}
-            self.led[word] = ids
+            ids = self.piece(part)
+            if len(part) < LONG:
+                if len(self.known) >= MOST_OTHER:
+                    self.known.clear()
+                self.known[part] = ids
         return ids
 
     def piece(self, piece: str) -> bytes:
-        """Ids of a piece that isn't a known one."""
+        """Little-endian 32-bit ids of a piece."""
         word = piece[1:] if piece[:1] == " " else piece
-        if word.isalpha():
-            return (self.led.get(word) or self.led_word(word)) if len(word) < len(piece) else self._keep(piece, self._pre_token(piece))
+        if word.isalpha() or piece == "\n":
+            return self._pre_token(piece)
         if "\n" in word:
             lines = word.split("\n")
             if all(x and not x[0].isspace() and not x[-1].isspace() for x in lines):
                 lines[0] = piece[: len(piece) - len(word)] + lines[0]
-                return self._line_feed().join([self.known.get(x) or self.piece(x) for x in lines])
+                return self._part("\n").join([self._part(x) for x in lines])
         core = piece.rstrip(MARKS)
         if len(core) < len(piece) and core[-1:].isalpha() and (core[1:] if core[:1] == " " else core).isalpha():
-            tail = piece[len(core) :]
-            return self.piece(core) + (self.known.get(tail) or self._keep(tail, self._pre_token(tail)))
-        return self._keep(piece, array("I", self.tokenizer.encode(piece, add_special_tokens=False).ids).tobytes())
-
-    def _line_feed(self) -> bytes:
-        return self.known.get("\n") or self._keep("\n", self._pre_token("\n"))
-
-    def encode(self, text: str) -> bytes:
-        """Little-endian 32-bit ids."""
-        if not text:
-            return b""
-        parts = text.split(" ")
-        led, fresh = self.led.get, self.led_word
-        if _GAP.search(text) is None:
-            return b"".join([self.known.get(parts[0]) or self.piece(parts[0]) if parts[0] else b"", *[led(p) or fresh(p) for p in parts[1:]]])
-        joined = [parts[0]]
-        for p in parts[1:]:
-            if not p or p[0].isspace():
-                joined[-1] += " " + p
-            else:
-                joined.append(" " + p)
-        return b"".join([self.known.get(p) or self.piece(p) for p in joined if p])
-
-
-_encoders: dict[str, WordEncoder] = {}
-
-
-def encoder(file: str) -> WordEncoder:
+            return self._part(core) + self._marks(piece[len(core) :])
+        return array("I", self.tokenizer.encode(piece, add_special_tokens=False).ids).tobytes()
+
+    def _marks(self, marks: str) -> bytes:
+        ids = self.known.get(marks)
+        if ids is None:
+            ids = self.known[marks] = self._pre_token(marks)
+        return ids
+
+    def encode(self, texts: list, end_id: int) -> tuple[np.ndarray, np.ndarray]:
+        """The ids of the texts (None is empty), each followed by the end id, and how many each has with it."""
+        coded = [(t or "").encode() for t in texts]
+        joined = b"\n".join(coded) + b"\n\n\n\n"
+        raw = np.frombuffer(joined, np.uint8)
+        sizes = np.array([len(x) for x in coded])
+        starts = np.cumsum(sizes + 1) - sizes - 1
+        cut = _cuts(raw)
+        cut[starts[sizes > 0]] = True
+        cut[(starts + sizes)[:-1]] = False
+        cut[len(raw) - 4 :] = False
+        begin = np.flatnonzero(cut)
+        owner = np.searchsorted(starts, begin, side="right") - 1
+        end = np.minimum(np.append(begin[1:], len(raw)), (starts + sizes)[owner])
+        h = np.maximum(B.word_hashes(joined, begin, end), np.uint64(1))
+        counts, groups = np.zeros(len(begin), np.int64), []
+        long = np.flatnonzero(end - begin >= LONG)
+        slot, there = self.table.find(h)
+        there[long] = False
+        fresh = np.flatnonzero(~there & (end - begin < LONG))
+        if len(fresh):
+            keys, at = np.unique(h[fresh], return_index=True)
+            new = [self.piece(joined[begin[k] : end[k]].decode()) for k in fresh[at].tolist()]
+            if self.table.n + len(new) > MOST_KNOWN or self.table.used > MOST_IDS:
+                # known pieces of these texts stay
+                old, place = np.unique(h[there], return_index=True)
+                held = slot[there][place]
+                kept = [self.table.ids[a : a + n].tobytes() for a, n in zip(self.table.first[held].tolist(), self.table.length[held].tolist())]
+                self.table.clear()
+                self.table.add(old, kept)
+            self.table.add(keys, new)
+            slot, _ = self.table.find(h)
+        counts = self.table.length[slot].astype(np.int64)
+        first = self.table.first[slot].astype(np.int64)
+        ids = self.table.ids
+        if len(long):
+            groups = [np.frombuffer(self.piece(joined[begin[k] : end[k]].decode()), "<u4") for k in long.tolist()]
+            counts[long] = n = np.array([len(x) for x in groups])
+            first[long] = self.table.used + np.cumsum(n) - n
+            ids = np.concatenate((ids[: self.table.used], *groups))
+        total = int(counts.sum())
+        of_text = np.bincount(owner, counts, len(texts)).astype(np.int64) + 1
+        out = np.full(total + len(texts), end_id, np.uint32)
+        shift = np.arange(total)
+        out[shift + np.repeat(owner, counts)] = ids[shift + np.repeat(first - (np.cumsum(counts) - counts), counts)]
+        return out, of_text
+
+
+_encoders: dict[str, PieceEncoder] = {}
+
+
+def encoder(file: str) -> PieceEncoder:
     """One encoder for each worker process and file."""
     if file not in _encoders:
-        _encoders[file] = WordEncoder(file)
+        _encoders[file] = PieceEncoder(file)
     return _encoders[file]
 
 
 SEGMENT = "shard int, first_id long, doc_ids array<long>, lengths array<int>, payload binary"
 
 
-def write(docs: DataFrame, path: str, tokenizer: str, id_col: str = "doc_id", text: str = "text", end_id: int = END_ID) -> None:
-    """Tokenizes docs in ascending order of their id (null ids first) into segments below path.
+def write(docs: DataFrame, path: str, tokenizer: str, id_col: str = "doc_id", text: str = "text", end_id: int = END_ID, order: list[Column] | None = None) -> None:
+    """Tokenizes docs in ascending order of their id (null ids first; rows of one id by their texts), or of the columns in order,
+    into segments below path.
 
     Null and empty texts have the end id alone; repeated ids keep every row; other columns aren't read. One shuffle, of the
-    texts by range of id; a task holds one segment at a time.
+    texts by range of the order; a task holds one segment at a time.
     """
 
     def run(stream):
         from pyspark import TaskContext
 
-        shard, enc, end = TaskContext.get().partitionId(), encoder(tokenizer), np.array([end_id], "<u4").tobytes()
+        shard, enc = TaskContext.get().partitionId(), encoder(tokenizer)
         ids: list = []
         lengths: list[int] = []
-        held: list[bytes] = []
+        held: list[np.ndarray] = []
         n = first = 0
 
         def closed():
-            payload = encode_segment(np.frombuffer(b"".join(held), "<u4"))
+            payload = encode_segment(np.concatenate(held))
             return pa.RecordBatch.from_arrays([pa.array([shard], pa.int32()), pa.array([first], pa.int64()), pa.array([ids], pa.list_(pa.int64())), pa.array([lengths], pa.list_(pa.int32())), pa.array([payload], pa.binary())], ["shard", "first_id", "doc_ids", "lengths", "payload"])
 
         for batch in stream:
             for part, texts in B.pieces(batch):
-                for doc_id, value in zip(part.column("doc_id").to_pylist(), texts):
-                    coded = enc.encode(value or "") + end
-                    ids.append(doc_id)
-                    lengths.append(len(coded) // 4)
-                    held.append(coded)
-                    n += len(coded) // 4
-                    if n >= SEGMENT_IDS:
-                        yield closed()
-                        first, n = first + n, 0
-                        ids, lengths, held = [], [], []
+                coded, sizes = enc.encode(texts, end_id)
+                ids += part.column("doc_id").to_pylist()
+                lengths += sizes.tolist()
+                held.append(coded)
+                n += len(coded)
+                if n >= SEGMENT_IDS:
+                    yield closed()
+                    first, n = first + n, 0
+                    ids, lengths, held = [], [], []
         if ids:
             yield closed()
 
-    rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text).alias("text"))
-    rows.repartitionByRange("doc_id").sortWithinPartitions("doc_id").mapInArrow(run, SEGMENT).write.option("compression", "none").parquet(path)
+    own = {f"_o{k}": c for k, c in enumerate(order or [F.col(id_col).cast("long")])}
+    rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text).alias("text"), *(c.alias(k) for k, c in own.items()))
+    rows = rows.repartitionByRange(*own).sortWithinPartitions(*own, "text").select("doc_id", "text")
+    rows.mapInArrow(run, SEGMENT).write.option("compression", "none").parquet(path)
 
 
 def read(spark: SparkSession, path: str) -> DataFrame:
@@ -270,10 +357,11 @@ def read(spark: SparkSession, path: str) -> DataFrame:
     return found.join(F.broadcast(offsets), "shard").select("doc_id", (F.col("before") + F.col("in_shard")).alias("start"), "n_tokens", "ids_crc32")
 
 
-def round_trip(docs: DataFrame, tokenizer: str | None = None) -> DataFrame:
+def round_trip(docs: DataFrame, tokenizer: str | None = None, order: list[Column] | None = None) -> DataFrame:
+    """Writes the token files of docs and reads them back, in order of id or of the columns in order."""
     spark = docs.sparkSession
     path = fresh_path(spark, "tokens")
-    write(docs, path, tokenizer or vocabulary())
+    write(docs, path, tokenizer or vocabulary(), order=order)
     return read(spark, path)
 
 

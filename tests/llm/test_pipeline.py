@@ -5,7 +5,7 @@ import re
 import zlib
 from collections import Counter
 
-import numpy as np
+import pyarrow.parquet as pq
 import pytest
 
 import corpus_pipeline
@@ -50,13 +50,27 @@ def test_stages(spark, folder, tmp_path):
     size = {r.doc_id: len(re.findall(r"\S+", r.text or "")) for r in before.collect()}
     assert sum(size[i] * n for i, n in ids(after).items()) == pytest.approx(sum(size.values()), rel=0.1) and max(ids(after).values()) <= 3
     before, after = seen["token ids"]
-    enc = tokens.WordEncoder(tokens.vocabulary())
+    enc = tokens.encoder(tokens.vocabulary())
     at = 0
     rows = sorted(after.collect(), key=lambda r: r.start)
-    for r, (i, t) in zip(rows, sorted((r.doc_id, r.text) for r in before.collect())):
-        data = enc.encode(t) + np.array([0], "<u4").tobytes()
-        assert (r.doc_id, r.start, r.n_tokens, r.ids_crc32) == (i, at, len(data) // 4, zlib.crc32(data))
-        at += len(data) // 4
+    # the files of the stage before hold the documents in training order
+    parts = sorted((tmp_path / "3").glob("part-*.parquet"))
+    placed = [(r["doc_id"], r["text"]) for p in parts for r in pq.read_table(p).to_pylist()]
+    assert len(rows) == len(placed) and [i for i, _ in placed] != sorted(i for i, _ in placed)
+    for r, (i, t) in zip(rows, placed):
+        ids, n = enc.encode([t], 0)
+        data = ids.astype("<u4").tobytes()
+        assert (r.doc_id, r.start, r.n_tokens, r.ids_crc32) == (i, at, n[0], zlib.crc32(data))
+        at += int(n[0])
+
+
+def test_stages_of_an_empty_table(spark, folder, tmp_path):
+    docs = spark.read.parquet(f"{folder}/documents.parquet").limit(0)
+    for k, (_, stage) in enumerate(corpus_pipeline.STAGES):
+        stage(spark, docs, folder).write.parquet(str(tmp_path / str(k)))
+        docs = spark.read.parquet(str(tmp_path / str(k)))
+        assert docs.count() == 0
+    assert corpus_pipeline.token_ids(spark, spark.createDataFrame([(2, "b"), (1, "a")], "doc_id long, text string"), folder).orderBy("start").first().doc_id == 1
 
 
 def test_run_is_the_stages_in_order(spark, folder):
