@@ -76,10 +76,12 @@ class Prefilter:
 
     def __init__(self, patterns: list[tuple[int, str]]):
         self.owners: dict[int, list[int]] = {}
+        self.at: list[int] = []
         for k, (_, p) in enumerate(patterns):
             data = p.encode("utf-8", "surrogatepass")
             at = max(range(len(data) - 7), key=lambda i: len(set(data[i : i + 8])))
             self.owners.setdefault(int.from_bytes(data[at : at + 8], "little"), []).append(k)
+            self.at.append(at)
         self.seeds = np.array(sorted(self.owners), np.uint64)
         self.bitmap = np.zeros(1 << 20, bool)
         self.bitmap[self._slot(self.seeds)] = True
@@ -88,19 +90,22 @@ class Prefilter:
     def _slot(words: np.ndarray) -> np.ndarray:
         return ((words * np.uint64(0x9E3779B97F4A7C15)) >> np.uint64(44)).astype(np.int64)
 
-    def candidates(self, texts: list[str]) -> dict[int, set[int]]:
-        """Per text (by place) the patterns whose bytes it has."""
-        coded = [t.encode("utf-8", "surrogatepass") for t in texts]
-        starts = np.cumsum([0] + [len(c) for c in coded[:-1]])
-        out: dict[int, set[int]] = {}
+    def places(self, texts: list[bytes]) -> list[tuple[int, int, int]]:
+        """(text, byte, pattern) of the patterns' eight bytes in the texts; a window across two texts may add some."""
+        starts = np.cumsum([0] + [len(c) for c in texts[:-1]])
         if not len(self.seeds):
-            return out
-        words = _windows(b"".join(coded))
+            return []
+        words = _windows(b"".join(texts))
         at = np.flatnonzero(self.bitmap[self._slot(words)])
         at = at[np.isin(words[at], self.seeds)]
-        # a window across two texts only adds a candidate
-        for text, word in zip((np.searchsorted(starts, at, side="right") - 1).tolist(), words[at].tolist()):
-            out.setdefault(text, set()).update(self.owners[word])
+        text = np.searchsorted(starts, at, side="right") - 1
+        return [(t, a, k) for t, a, w in zip(text.tolist(), (at - starts[text]).tolist(), words[at].tolist()) for k in self.owners[w]]
+
+    def candidates(self, texts: list[str]) -> dict[int, set[int]]:
+        """Per text (by place) the patterns that it may hold."""
+        out: dict[int, set[int]] = {}
+        for text, _, k in self.places([t.encode("utf-8", "surrogatepass") for t in texts]):
+            out.setdefault(text, set()).add(k)
         return out
 
 
@@ -165,32 +170,52 @@ def shift_and_sql(texts: DataFrame, pattern: str) -> DataFrame:
 def contained(items: DataFrame, texts: DataFrame, rate: float = 0.1) -> DataFrame:
     """(item_id, doc_id, distance) of items (item_id, text) within floor(rate * length) edits of a substring of a text (doc_id, text).
 
-    Exact: an item cut into one more piece than edits has a piece that the substring holds unchanged, so only texts with a piece of
-    eight bytes or more (found by the prefilter) or with any shorter piece (found in the text) are compared; there the word-parallel
-    column runs. The caller bounds the items, which are broadcast. Empty items and null texts match nothing.
+    Exact: an item cut into one more piece than edits has a piece that the substring holds unchanged, so the word-parallel column runs
+    over the surroundings of such places only: found by the prefilter for pieces of eight bytes or more, by search for shorter ones.
+    The caller bounds the items, which are broadcast. Empty items and null texts match nothing.
     """
     whole = [(r.item_id, r.text) for r in items.where("text IS NOT NULL AND text <> ''").select("item_id", "text").toLocalIterator()]
     shared = texts.sparkSession.sparkContext.broadcast(whole)
 
-    def pieces(text: str) -> list[str]:
-        n = int(rate * len(text)) + 1
-        cut = [k * len(text) // n for k in range(n + 1)]
-        return [text[a:b] for a, b in zip(cut, cut[1:])]
-
     def run(stream):
-        known = shared.value
-        short = [k for k, (_, t) in enumerate(known) if any(len(p.encode("utf-8", "surrogatepass")) < 8 for p in pieces(t))]
-        prefilter = Prefilter([(k, p) for k, (_, t) in enumerate(known) if k not in short for p in pieces(t)])
-        owner = [k for k, (_, t) in enumerate(known) if k not in short for _ in pieces(t)]
+        known, long, short = shared.value, [], []
+        for k, (_, text) in enumerate(known):
+            n = int(rate * len(text)) + 1
+            cut = [j * len(text) // n for j in range(n + 1)]
+            for a, b in zip(cut, cut[1:]):
+                data = text[a:b].encode("utf-8", "surrogatepass")
+                (long if len(data) >= 8 else short).append((k, a, text[a:b], data))
+        prefilter = Prefilter([(0, p) for _, _, p, _ in long])
+
+        def places(text, data):
+            """(item, where it would begin) of the pieces that the text holds."""
+            plain = len(data) == len(text)
+            for _, at, p in prefilter.places([data]):
+                k, a, _, piece = long[p]
+                at -= prefilter.at[p]
+                if at >= 0 and data.startswith(piece, at):
+                    yield k, (at if plain else len(data[:at].decode("utf-8", "surrogatepass"))) - a
+            for k, a, piece, _ in short:
+                at = text.find(piece)
+                while at >= 0:
+                    yield k, at - a
+                    at = text.find(piece, at + 1)
+
         for batch in stream:
             rows = []
             for doc, text in zip(batch.column("doc_id").to_pylist(), batch.column("text").to_pylist()):
-                if not text:
-                    continue
-                maybe = {owner[p] for p in prefilter.candidates([text]).get(0, ())} | {k for k in short if any(p in text for p in pieces(known[k][1]))}
-                for k in sorted(maybe):
+                spans: dict[int, list[list[int]]] = {}
+                for k, at in sorted(places(text, text.encode("utf-8", "surrogatepass"))) if text else ():
+                    size = len(known[k][1])
+                    most = int(rate * size)
+                    lo, hi, held = max(0, at - most), at + size + most, spans.setdefault(k, [])
+                    if held and lo <= held[-1][1]:
+                        held[-1][1] = max(held[-1][1], hi)
+                    else:
+                        held.append([lo, hi])
+                for k, held in spans.items():
                     item, t = known[k]
-                    d = best_in_text(text, t)
+                    d = min(best_in_text(text[lo:hi], t) for lo, hi in held)
                     if d <= int(rate * len(t)):
                         rows.append((item, doc, d))
             if rows:

@@ -34,8 +34,11 @@ def archive(folder: str) -> str:
 
 
 def ready(spark: SparkSession) -> SparkSession:
-    """Lets Python workers of this session import the package: by path on one machine, else as a file that Spark sends them."""
+    """Lets Python workers of this session import the package: by path on one machine, else as a file that Spark sends them; and
+    bounds the Arrow batches that they get."""
     context = spark.sparkContext
+    if spark.conf.get(_BATCHES).rstrip("b") == str(64 << 20):  # as Spark has it; a user's own stays
+        spark.conf.set(_BATCHES, str(BATCH_BYTES))
     env = context.environment
     if not is_local(spark):
         if not getattr(context, "_spellgraph_sent", False):
@@ -46,6 +49,11 @@ def ready(spark: SparkSession) -> SparkSession:
     return spark
 
 
+#: Bytes of an Arrow batch that goes to a Python worker; texts can be long, and Spark's own bound is many times this.
+BATCH_BYTES = 8 << 20
+_BATCHES = "spark.sql.execution.arrow.maxBytesPerBatch"
+
+
 def shared_dir(spark: SparkSession) -> str:
     """The folder that driver and executors share: spark.checkpoint.dir. Where it is unset, a folder of our own on a single machine,
     RuntimeError on a cluster, whose executors wouldn't see it."""
