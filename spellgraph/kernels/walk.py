@@ -274,15 +274,17 @@ class Lanes(_Walk):
 
 
 class Whole(_Walk):
-    """All rows of one read. After run(), end holds the last row; with stay, col the columns (up, down) of all nodes."""
+    """All rows of one read, or the rows of a slice seq below the scores before (None: all 0). After run(), end holds the last row;
+    with stay, col the columns (up, down) of all nodes."""
 
-    def __init__(self, p: Program, labels: list[str], seq: str, stay: bool = False):
+    def __init__(self, p: Program, labels: list[str], seq: str, stay: bool = False, before: list[int] | None = None, first_row: int = 0):
         super().__init__(p, stay)
         m = self.m = len(seq)
         self.mask, self.bytes = (1 << m) - 1, (m + 7) // 8
         self.labels, self.eq = labels, W.masks(seq, 0, m)
-        self.end = np.zeros(self.n, np.int32)
-        self.kind = np.int16 if m < 1 << 14 else np.int32
+        self.kind = np.int16 if m < 1 << 13 else np.int32
+        self.before, self.first, self.top = before, first_row, {}
+        self.end = [0] * self.n
 
     def give_back(self, column) -> None:
         pass
@@ -293,23 +295,30 @@ class Whole(_Walk):
     def ramp(self, v: int):
         return self.mask, 0
 
+    def above(self, c: int) -> int:
+        return self.first if c == START else self.before[c] if c < self.n else self.top[c]
+
     def joined(self, j: int):
         m = self.p.members[j]
-        out = self.col[m[0]]
+        out, top = self.col[m[0]], self.before[m[0]] if self.before else 0
         for t in m[1:]:
-            if self.col[t] != out:
-                out = self.merged(out, self.col[t])
+            start = top - self.before[t] if self.before else 0
+            if start or self.col[t] != out:
+                out = self.merged(out, self.col[t], start)
+                top -= max(start, 0)
                 self.merges += 1
+        self.top[self.n + j] = top
         return out
 
-    def merged(self, a, b):
-        """Row-wise minimum: the sign of the difference in every row decides as in word.merge_chunked."""
+    def merged(self, a, b, start: int = 0):
+        """Row-wise minimum of a, which begins higher than b by start: the sign of the difference in every row decides as in
+        word.merge_chunked."""
         k, mask = self.bytes, self.mask
         bits = np.unpackbits(np.frombuffer(b"".join([x.to_bytes(k, "little") for x in (*a, *b)]), np.uint8), bitorder="little").view(np.int8).reshape(4, -1)
         d = np.cumsum(bits[0] - bits[1] - bits[2] + bits[3], dtype=self.kind)
-        less = int.from_bytes(np.packbits(d > 0, bitorder="little").tobytes(), "little") & mask
-        more = int.from_bytes(np.packbits(d < 0, bitorder="little").tobytes(), "little") & mask
-        up_less, up_more = less << 1, more << 1
+        less = int.from_bytes(np.packbits(d > -start, bitorder="little").tobytes(), "little") & mask
+        more = int.from_bytes(np.packbits(d < -start, bitorder="little").tobytes(), "little") & mask
+        up_less, up_more = (less << 1) | (start > 0), (more << 1) | (start < 0)
         of_b = less | (~more & up_less)
         cross = (less & up_more) | (more & up_less)
         keep = ~cross & mask
@@ -319,19 +328,26 @@ class Whole(_Walk):
         mask = self.mask
         vp, vn = (mask, 0) if s == START else self.col[s]
         e = self.eq.get(self.labels[v], 0)
-        xh = (((e & vp) + vp) ^ vp) | e
-        ph, mh = (vn | ~(xh | vp)) << 1, (vp & xh) << 1
         xv = e | vn
+        if self.before:
+            hin = self.before[v] - self.above(s)
+            if hin < 0:
+                e |= 1
+            xh = (((e & vp) + vp) ^ vp) | e
+            ph, mh = (vn | ~(xh | vp)) << 1 | (hin > 0), (vp & xh) << 1 | (hin < 0)
+        else:
+            xh = (((e & vp) + vp) ^ vp) | e
+            ph, mh = (vn | ~(xh | vp)) << 1, (vp & xh) << 1
         self.steps += 1
         out = (mh | ~(xv | ph)) & mask, ph & xv & mask
         return None if out == old else out
 
     def finished(self, v: int) -> None:
         vp, vn = self.col[v]
-        self.end[v] = vp.bit_count() - vn.bit_count()
+        self.end[v] = vp.bit_count() - vn.bit_count() + (self.before[v] if self.before else 0)
 
     def value(self, v: int, row: int) -> int:
-        """Score of node v at a row, from kept columns."""
+        """Score of node v at a row, from kept columns of a whole read."""
         below = (1 << row) - 1
         vp, vn = self.col[v]
         return (vp & below).bit_count() - (vn & below).bit_count()
