@@ -87,13 +87,14 @@ def compiled(heads: list[list[int]], tails: list[list[int]], regions: list[list[
 
 
 class _Walk:
-    """The order of work; columns, steps and merges are the subclass's. stay: columns are kept after their last use."""
+    """The order of work; columns, steps and merges are the subclass's. stay: columns are kept after their last use; most_live: the
+    most nodes whose columns were held at once."""
 
     def __init__(self, p: Program, stay: bool = False):
         self.p, self.n, self.stay = p, len(p.source), stay
         self.col: list = [None] * (self.n + len(p.members))
         self.left = list(p.uses)
-        self.steps = self.merges = self.sweeps = 0
+        self.steps = self.merges = self.sweeps = self.live = self.most_live = 0
 
     def run(self) -> None:
         p, n, col, left = self.p, self.n, self.col, self.left
@@ -108,15 +109,19 @@ class _Walk:
                 for t in p.members[s - n]:
                     self._used(t)
             col[v] = self.stepped(v, s, None)
+            self.live += 1
+            self.most_live = max(self.most_live, self.live)
             self.finished(v)
             if s != START:
                 self._used(s)
             if not left[v] and not self.stay:
+                self.live -= 1
                 self.drop(v)
 
     def _used(self, c: int) -> None:
         self.left[c] -= 1
         if not self.left[c] and not (self.stay and c < self.n):
+            self.live -= c < self.n
             self.drop(c)
 
     def _cycle(self, region: list[int]) -> None:
@@ -124,6 +129,8 @@ class _Walk:
         inside = set(region)
         for v in region:
             col[v] = self.ramp(v)
+        self.live += len(region)
+        self.most_live = max(self.most_live, self.live)
         joints = {p.source[v] for v in region if p.source[v] >= n}
         fresh = {s for s in joints if col[s] is not None}  # none of their tails is in the region
         met = joints - fresh
@@ -169,6 +176,7 @@ class _Walk:
                 self._used(p.source[v])
         for v in region:
             if not self.left[v] and col[v] is not None and not self.stay:
+                self.live -= 1
                 self.drop(v)
 
 

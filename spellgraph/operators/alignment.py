@@ -58,14 +58,17 @@ def _scores_kernel(rows):
 _SCORES = (schema.SCORES, ["read_id", "node_id", "score"], [pa.int64(), pa.int64(), pa.int32()])
 _BEST = (schema.BEST, ["read_id", "score", "node_id"], [pa.int64(), pa.int32(), pa.int64()])
 
-#: Methods that give the last row of all nodes for one read at a time.
+#: Methods that give the last row of all nodes for one read at a time; cellwise takes mismatch and gap, affine mismatch, opening and
+#: extending, as costs.
 ONE_READ = {
-    "whole": lambda g, s: solve.whole_columns(g, s),
-    "cellwise": lambda g, s: cell.two_sweep(g, s),
-    "dijkstra": lambda g, s: cell.dijkstra(g, s),
-    "dag_cells": lambda g, s: cell.dag_cells(g, s),
-    "feedback": lambda g, s: cell.feedback_rows(g, s),
-    "fixpoint": lambda g, s: cell.fixpoint(g, s),
+    "whole": solve.whole_columns,
+    "cellwise": cell.two_sweep,
+    "affine": cell.two_sweep_affine,
+    "dijkstra": cell.dijkstra,
+    "dag_cells": cell.dag_cells,
+    "unrolled": cell.unrolled_rows,
+    "feedback": cell.feedback_rows,
+    "fixpoint": cell.fixpoint,
 }
 
 
@@ -77,7 +80,7 @@ def _rows(method: str, options: dict):
     if method in ALL_READS:
         return lambda g, seqs: ALL_READS[method](g, seqs, **options)
     one = ONE_READ[method]
-    return lambda g, seqs: np.stack([one(g, s).astype(np.int32) if s else np.zeros(len(g), np.int32) for s in seqs], 1) if len(g) else np.zeros((0, len(seqs)), np.int32)
+    return lambda g, seqs: np.stack([one(g, s, **options).astype(np.int32) if s else np.zeros(len(g), np.int32) for s in seqs], 1) if len(g) else np.zeros((0, len(seqs)), np.int32)
 
 
 def align_scores(g: SequenceGraph, reads: DataFrame, method: str = "word", **options) -> DataFrame:
@@ -104,6 +107,17 @@ def align_best(g: SequenceGraph, reads: DataFrame, method: str = "word", max_dis
     return on_reads(g, reads, kernel, s, names, types, sort=sort)
 
 
+def heuristic_gap(g: SequenceGraph, reads: DataFrame, k: int = 8) -> DataFrame:
+    """(read_id, score, found): the optimum and what the greedy seed mapper finds, null without a seed."""
+
+    def kernel(graph, ids, seqs):
+        if not len(graph):
+            return [[], [], []]
+        return [ids, solve.last_rows(graph, seqs).min(0), [cell.greedy_seed(graph, s, k) for s in seqs]]
+
+    return on_reads(g, reads, kernel, "read_id long, score int, found int", ["read_id", "score", "found"], [pa.int64(), pa.int32(), pa.int32()])
+
+
 def best(scores: DataFrame) -> DataFrame:
     """Best of given scores, ties by the smallest node."""
     m = scores.groupBy("read_id").agg(F.min(F.struct("score", "node_id")).alias("m"))
@@ -168,15 +182,17 @@ def counters(g: SequenceGraph, reads: DataFrame, **options) -> DataFrame:
 
 
 def batch_counters(g: SequenceGraph, reads: DataFrame, **options) -> DataFrame:
-    """Work done for batches of reads together, a row a batch under its first read's id: the columns of counters()."""
+    """Work done for batches of reads together, a row a batch under its first read's id: the columns of counters(), and live, the
+    most nodes whose columns were in memory at once (the width of the frontier on acyclic graphs)."""
 
     def kernel(graph, ids, seqs):
         c = solve.Counters()
         solve.last_rows(graph, seqs, counters=c, **options)
-        return [[x] for x in (ids[0], c.pops, c.edge_steps, c.merges, c.words, c.cells, c.most_pops)]
+        return [[x] for x in (ids[0], c.pops, c.edge_steps, c.merges, c.words, c.cells, c.most_pops, c.live)]
 
-    names = [c.strip().split(" ")[0] for c in schema.COUNTERS.split(", ")]
-    return on_reads(g, reads, kernel, schema.COUNTERS, names, [pa.int64()] * 7)
+    wanted = schema.COUNTERS + ", live long"
+    names = [c.strip().split(" ")[0] for c in wanted.split(", ")]
+    return on_reads(g, reads, kernel, wanted, names, [pa.int64()] * 8)
 
 
 def exact_ends(g: SequenceGraph, reads: DataFrame, mode: str = "auto") -> DataFrame:

@@ -8,7 +8,7 @@ from pyspark.sql import functions as F
 from spellgraph import workloads
 from spellgraph.functions import bits
 from spellgraph.functions.alphabet import EVENT_CODES, FOUR, LETTERS, TYPE_CODES, coded, fold4, fold_text, revcomp
-from spellgraph.operators import alignment, graphs, linear, reads, topology
+from spellgraph.operators import alignment, compiled, graphs, linear, reads, topology
 from spellgraph.plans import planner, relational
 from spellgraph.schema import SequenceGraph
 from spellgraph.session import materialize
@@ -440,6 +440,65 @@ def _dijkstra(spark, sf):
     return _cyclic(spark, sf, "dijkstra")
 
 
+def _costs(mismatch: int, gap: int) -> str:
+    """SCORES under other costs."""
+    out = SCORES.replace("s.c + 1,", f"s.c + {gap},").replace("s.r + (label <> substr(seq, s.r + 1, 1))::INT", f"s.r * {gap} + (label <> substr(seq, s.r + 1, 1))::INT * {mismatch}")
+    return out.replace("s.c + (label <> substr(seq, s.r + 1, 1))::INT", f"s.c + (label <> substr(seq, s.r + 1, 1))::INT * {mismatch}").replace("min(b.c + h.d)", f"min(b.c + h.d * {gap})")
+
+
+@query("general_costs", f"WITH RECURSIVE {EVENT_GRAPH}, {DAY_READS}, {_costs(3, 2)} {ALL}")
+def _general(spark, sf):
+    return _cyclic(spark, sf, "cellwise", mismatch=3, gap=2)
+
+
+@query("affine_gaps", f"WITH RECURSIVE {EVENT_GRAPH}, {DAY_READS}, {_costs(1, 2)} {ALL}")
+def _affine(spark, sf):
+    """Affine gaps that open for nothing: linear ones."""
+    return _cyclic(spark, sf, "affine", mismatch=1, opening=0, extending=2)
+
+
+@query("affine_gaps_opening")
+def _affine_opening(spark, sf):
+    return _cyclic(spark, sf, "affine", mismatch=2, opening=3, extending=1)
+
+
+@query("unrolled_scores", f"{CYCLIC} {ALL}")
+def _unrolled(spark, sf):
+    return _cyclic(spark, sf, "unrolled")
+
+
+@query("heuristic_gap")
+def _gap(spark, sf):
+    """User strings: the optimum and what a greedy seed mapper finds."""
+    return alignment.heuristic_gap(event_graph(spark, sf), user_strings(spark, sf).withColumnRenamed("id", "read_id"), 4)
+
+
+REGEX = "c(ep|s)*v?[pe]"
+
+
+@query("regex_matches", f"SELECT id AS read_id, (length(seq) > 0 AND regexp_full_match(seq, '{REGEX}'))::BOOLEAN AS is_match FROM (SELECT ('0x' || substr(md5(seq), 1, 15))::BIGINT AS id, seq FROM days)".replace("SELECT id AS", f"WITH {DAYS} SELECT id AS", 1))
+def _regex(spark, sf):
+    """Day strings that the pattern matches as a whole: a path of its graph from a first to a last node spells them."""
+    first, last = compiled.regex_ends(REGEX)
+    g, r = compiled.from_regex(spark, REGEX), _event_reads(spark, sf)
+    paths = alignment.exact_paths(g, r).where(F.element_at("path", 1).isin(*first) & F.element_at("path", -1).isin(*last)).select("read_id").distinct().withColumn("is_match", F.lit(True))
+    return r.select("read_id").join(paths, "read_id", "left").select("read_id", F.coalesce("is_match", F.lit(False)).alias("is_match"))
+
+
+@query("regex_distance")
+def _regex_distance(spark, sf):
+    """Approximate matching of the pattern's substrings: distances of all day strings."""
+    return alignment.align_best(compiled.from_regex(spark, REGEX), _event_reads(spark, sf))
+
+
+@query("partial_order", f"WITH {USERS} SELECT id AS read_id, 0 AS score FROM users")
+def _partial_order(spark, sf):
+    """Users' strings of one remainder of their id by 10 are a family: its graph, grown member by member, spells each of them."""
+    u = user_strings(spark, sf)
+    g = compiled.partial_order(u.select((F.col("id") % 10).alias("family"), F.col("id").alias("seq_id"), "seq"))
+    return alignment.align_best(g, u.withColumnRenamed("id", "read_id")).select("read_id", "score")
+
+
 @query("align_relational", f"WITH RECURSIVE {NATION_CHARS}, {SNP_SQL}, {NAMES}, {SCORES} {ALL}")
 def _relational(spark, sf):
     return relational.align_scores(_kept(_region_graph(spark, sf)), _name_reads(spark, sf), w=12)

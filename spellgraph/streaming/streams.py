@@ -45,10 +45,50 @@ def user_matches(events: DataFrame, pattern: str, watermark: str = "10 minutes")
     return e.groupBy("user_id").applyInPandasWithState(update, "user_id long, n long", "word long, n long", "update", GroupStateTimeout.NoTimeout)
 
 
-def window_scores(scored: DataFrame, width: str = "1 day", watermark: str = "10 minutes", streaming: bool = True) -> DataFrame:
-    """Tumbling windows over scored reads (ts, score): reads, matches and the mean score."""
+def ordered_matches(events: DataFrame, pattern: str, watermark: str = "10 minutes") -> DataFrame:
+    """user_matches() for streams whose events come late: those of a user wait in the state until the watermark has passed them, and
+    then move it in order of time and id, whatever batches they came in. Events behind the watermark are dropped; the last ones of a
+    stream that ends stay waiting, as no later event moves the watermark over them.
+    """
+    masks: dict[str, int] = {}
+    for k, ch in enumerate(pattern):
+        masks[ch] = masks.get(ch, 0) | 1 << k
+    last = 1 << (len(pattern) - 1)
+
+    def update(key: tuple, batches: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
+        word, n, times, ids, codes = state.get if state.exists else (0, 0, [], [], [])
+        passed, before = state.getCurrentWatermarkMs(), n
+        held = list(zip(times, ids, codes))
+        if not state.hasTimedOut:
+            for rows in batches:
+                held += zip((rows["ts"].astype("int64") // {"ns": 1000, "us": 1}[rows["ts"].dt.unit]).tolist(), rows["event_id"].tolist(), rows["code"].tolist())
+        held.sort(key=lambda x: x[:2])
+        due = [x for x in held if x[0] // 1000 < passed]
+        for _, _, ch in due:
+            word = ((word << 1) | 1) & masks.get(ch, 0)
+            n += bool(word & last)
+        held = held[len(due) :]
+        state.update((word, n, [x[0] for x in held], [x[1] for x in held], [x[2] for x in held]))
+        if held:
+            state.setTimeoutTimestamp(max(held[0][0] // 1000, passed) + 1)
+        if n > before:
+            yield pd.DataFrame({"user_id": [key[0]], "n": [n]})
+
+    e = events.withWatermark("ts", watermark).select("user_id", "event_id", "ts", coded(F.col("event_type"), EVENT_CODES).alias("code"))
+    schema = "word long, n long, times array<long>, ids array<long>, codes array<string>"
+    return e.groupBy("user_id").applyInPandasWithState(update, "user_id long, n long", schema, "update", GroupStateTimeout.EventTimeTimeout)
+
+
+def once(reads: DataFrame, time: str = "ts", watermark: str = "10 minutes") -> DataFrame:
+    """A stream of reads (read_id, seq and a time) without repetitions of a read_id that come within the watermark."""
+    return reads.withWatermark(time, watermark).dropDuplicatesWithinWatermark(["read_id"])
+
+
+def window_scores(scored: DataFrame, width: str = "1 day", watermark: str = "10 minutes", streaming: bool = True, slide: str | None = None, gap: str | None = None) -> DataFrame:
+    """Windows over scored reads (ts, score), tumbling, sliding (slide) or sessions (gap): reads, matches and the mean score."""
     s = scored.withWatermark("ts", watermark) if streaming else scored
-    return s.groupBy(F.window("ts", width).alias("w")).agg(F.count("*").alias("n"), F.sum((F.col("score") == 0).cast("long")).alias("n_exact"), F.round(F.avg("score"), 6).alias("mean_score"))
+    w = F.session_window("ts", gap) if gap else F.window("ts", width, slide) if slide else F.window("ts", width)
+    return s.groupBy(w.alias("w")).agg(F.count("*").alias("n"), F.sum((F.col("score") == 0).cast("long")).alias("n_exact"), F.round(F.avg("score"), 6).alias("mean_score"))
 
 
 def run_all(stream: DataFrame, name: str, mode: str = "append", checkpoint: str | None = None) -> DataFrame:
