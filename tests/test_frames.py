@@ -126,12 +126,10 @@ def test_msa_keeps_long_insertions(spark):
 
 
 def test_all_slices_of_all_items(spark, duck):
-    whole, cut = (entry.queries()[n](spark, SF) for n in ("merge_columns_all", "merge_columns"))
-    assert whole.where("slice > 1").count() > 0 and whole.count() > cut.count()
-    assert not cut.join(whole.where("slice = 0"), ["item_id", "row", "score"], "left_anti").count()
+    assert entry.queries()["merge_columns"](spark, SF).where("slice > 1").count() > 0
     item = "'" + "ab cde fgh iou " * 3 + "'"  # 45 characters: the second slice is half a slice
     spark.sql(f"SELECT 1L AS item_id, {item} AS text").write.mode("overwrite").parquet(path := f"{fresh_path(spark, 'short')}/benchmark.parquet")
-    short = entry.queries()["merge_columns_all"](spark, path.rsplit("/", 1)[0]).collect()
+    short = entry.queries()["merge_columns"](spark, path.rsplit("/", 1)[0]).collect()
     assert sorted(r.row for r in short) == list(range(16))
 
 
@@ -160,7 +158,7 @@ def test_all_scores_of_cyclic_graphs(spark, monkeypatch):
             above = now
         want += [(number[t], v, c) for v, c in above.items()]
     assert max(c for _, _, c in want) > 2
-    for name in ("align_scores_cyclic_all", "align_scores_condensed_all", "cellwise_scores_all", "dijkstra_scores_all"):
+    for name in ("align_scores_cyclic", "align_scores_condensed", "align_scores_cyclic_lanes", "align_scores_cyclic_whole", "cellwise_scores", "cell_lanes_scores", "dijkstra_scores", "unrolled_scores"):
         assert rows(entry.queries()[name](spark, SF), "read_id", "node_id", "score") == sorted(want), name
 
 
@@ -168,8 +166,8 @@ def test_halo_query_takes_long_reads(spark, monkeypatch):
     text = "".join(r.r_name for r in spark.read.parquet(f"{SF}/region.parquet").orderBy("r_regionkey").collect())
     g = queries._kept(graphs.linear(spark.createDataFrame([(0, text.lower())], "id long, text string")))
     reads_ = spark.createDataFrame([(1, text.lower()[2:34]), (2, "asia")], READS)
-    monkeypatch.setattr(queries, "_region_graph", lambda *_: g)
-    monkeypatch.setattr(queries, "_name_reads", lambda *_: reads_)
+    monkeypatch.setattr(queries, "_place_graph", lambda *_: g)
+    monkeypatch.setattr(queries, "_item_reads", lambda *_: reads_)
     assert rows(entry.queries()["align_halo"](spark, SF), "read_id", "score") == rows(alignment.align_best(g, reads_), "read_id", "score")
 
 
