@@ -134,6 +134,9 @@ def merge_chunked(a, b, w: int = 64):
     """Row-wise minimum by difference masks: where b is smaller its rows are picked, elsewhere a's; where the smaller side changes,
     the masks follow from both sides' steps."""
     mask = full(w)
+    gap = np.asarray(a[0], np.int32) - np.asarray(b[0], np.int32)
+    if len(gap) and (gap.min() >= 2 * w or gap.max() <= -2 * w):  # a row changes the difference by two at most: one dominates
+        return tuple(np.array(x) for x in (b if gap[0] > 0 else a))
     less, more = (x & mask for x in _sides(a, b))  # b below a, a below b
     first_less = (np.asarray(b[0]) < np.asarray(a[0])).astype(U)
     first_more = (np.asarray(a[0]) < np.asarray(b[0])).astype(U)
