@@ -93,12 +93,16 @@ def kmer_code(kmer: Column, k: int, alphabet: str) -> Column:
     return out
 
 
-def tangle(texts: DataFrame, k: int, min_count: int = 1, alphabet: str = "ACGT", text: str = "seq") -> SequenceGraph:
+def tangle(texts: DataFrame, k: int, min_count: int = 1, alphabet: str = "ACGT", text: str = "seq", keep: bool = False) -> SequenceGraph:
     """The graph of solid k-mers with one character a node and overlaps removed, built directly: a node for each k-mer labelled with
     its first character, k-mer edges, and behind each k-mer without out-edge a chain of its other characters. Its paths spell what
     the compacted and trimmed graph spells. Ids: code times k plus place in the chain; codes are numbers in the alphabet's base
-    where they fit 63 bits, hashes otherwise."""
+    where they fit 63 bits, hashes otherwise. keep writes the solid k-mers to the shared folder, so that they are counted once."""
     found = kmers(texts, k, min_count, text)
+    if keep:
+        from spellgraph.session import materialize
+
+        found = materialize(found, "solid-kmers")
     numbers = len(alphabet) ** k * k < 1 << 63
     code = (lambda c, j: kmer_code(c, k, alphabet) * k + j) if numbers else (lambda c, j: F.xxhash64(c, j))
     links = debruijn(found)

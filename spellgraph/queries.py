@@ -68,7 +68,7 @@ DAY_READS = f"{DAYS}, reads AS (SELECT ('0x' || substr(md5(seq), 1, 15))::BIGINT
 
 
 def event_graph(spark: SparkSession, sf: str, k: int = 5, min_count: int = 7) -> SequenceGraph:
-    g = graphs.tangle(user_strings(spark, sf), k, min_count, EVENTS_ABC)
+    g = graphs.tangle(user_strings(spark, sf), k, min_count, EVENTS_ABC, keep=True)
     return SequenceGraph(materialize(g.nodes, "nodes"), materialize(g.edges.distinct(), "edges"))
 
 
