@@ -35,8 +35,10 @@ RATE, PRIOR, MOST_STEP, CURVE = 0.2, 2.0, 2.0, (BRANCH - 1) / BRANCH**2
 #: Words whose counts are broadcast, the most frequent ones; counts of all others are joined by a shuffle. Those that occur at least
 #: LEAST_COUNT times are leaves of the tree.
 BROADCAST_WORDS, LEAST_COUNT = 200_000, 2
+#: Bytes of text that are cut into tokens at once.
+PIECE = 1 << 18
 #: Tokens that one numpy step holds, and those whose gradient is summed at once.
-SLICE, SUMMED = 1 << 13, 1 << 16
+SLICE, SUMMED = 1 << 13, 1 << 15
 #: Score of a child that a node doesn't have.
 ABSENT = np.float32(-1e4)
 
@@ -96,7 +98,7 @@ class Tree:
         on = node >= 0
         self.length = on.sum(1)
         self.first = np.cumsum(self.length) - self.length
-        self.node, self.child = node[on], child[on].astype(np.int64)
+        self.node, self.child = node[on], child[on]
         self.bias = np.array(bias, np.float32).reshape(-1, BRANCH)
 
 
@@ -191,7 +193,7 @@ def forward(t: Tokens, m: Model):
         n = m.tree.length[leaf]
         token = np.repeat(np.arange(lo, lo + len(leaf)), n)
         at = np.arange(len(token)) + np.repeat(m.tree.first[leaf] - (np.cumsum(n) - n), n)
-        node, child = m.tree.node[at], m.tree.child[at]
+        node, child = m.tree.node[at], m.tree.child[at].astype(np.int64)
         salt = (node.astype(np.uint64) + np.uint64(1)) * B.ODD
         rows = [(((c[token] ^ salt) * B.ODD) >> shift).astype(np.int64) for c in t.contexts]
         p = np.take(m.tree.bias, node, axis=0)
@@ -250,7 +252,7 @@ def gradient(docs: DataFrame, m: Model) -> np.ndarray:
         model = pickle.loads(shared.value)
         sums = Sums(model)
         for batch in stream:
-            for _, texts in B.pieces(batch):
+            for _, texts in B.pieces(batch, step=PIECE):
                 for _, child, rows, p in forward(Tokens(texts, model), model):
                     sums.add(child, rows, p)
         sums.flush()
@@ -287,11 +289,27 @@ def step(m: Model, sums: np.ndarray) -> None:
     m.weights += np.clip(RATE * g / (n * CURVE + PRIOR), -MOST_STEP, MOST_STEP)
 
 
+def frequent(counts: DataFrame) -> list[tuple[bytes, int]]:
+    """The words of the highest classes of counts (eighths of a power of two), as many whole classes as hold at most BROADCAST_WORDS."""
+    level = F.floor(F.log2("c") * 8).cast("int")
+    sizes = counts.groupBy(level.alias("level")).count().orderBy(F.desc("level")).collect()
+    held, least = 0, None
+    for r in sizes:
+        held += r["count"]
+        if held > BROADCAST_WORDS:
+            break
+        least = r.level
+    if least is None:
+        return []
+    found = counts.where(level >= least).toArrow()
+    return sorted(zip(found.column("word").to_pylist(), found.column("c").to_pylist()), key=lambda x: (-x[1], x[0]))
+
+
 def fit(training: DataFrame, counts: DataFrame) -> Model:
     """The model of the training documents (column text) with their word counts (word, c)."""
     documents = training.count()
     sums = counts.agg(F.sum("c"), F.count("*")).first()
-    words = [(bytes(r.word), r.c) for r in counts.orderBy(F.desc("c"), "word").limit(BROADCAST_WORDS).toLocalIterator()]
+    words = frequent(counts)
 
     def classes(stream):
         for batch in stream:
@@ -329,7 +347,7 @@ def score(docs: DataFrame, m: Model) -> DataFrame:
 
         model, uid = pickle.loads(shared.value), TaskContext.get().partitionId() << 33
         for batch in stream:
-            for part, texts in B.pieces(batch):
+            for part, texts in B.pieces(batch, step=PIECE):
                 t = Tokens(texts, model)
                 lp = np.zeros(len(t.leaf))
                 for token, child, _, p in forward(t, model):
