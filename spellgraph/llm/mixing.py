@@ -100,16 +100,19 @@ def position(offset: Column, target: Column, rank: Column) -> Column:
     return chosen
 
 
-def repeated(docs: DataFrame, id_col: str = "doc_id", text: str = "text", source: str = "source") -> DataFrame:
-    """The rows of docs as often as mix() takes them, range-sorted by training position, all columns kept.
+def planned(docs: DataFrame, id_col: str = "doc_id", text: str = "text", source: str = "source") -> DataFrame:
+    """mix() with turn, which numbers the rows of one id, source and size by their place; written to the shared folder."""
+    same = Window.partitionBy("doc_id", "source", "size").orderBy("at")
+    return materialize(mix(docs, id_col, text, source).withColumn("turn", F.row_number().over(same)), "mix-plan")
+
+
+def stream(docs: DataFrame, every: DataFrame, id_col: str = "doc_id", text: str = "text", source: str = "source") -> DataFrame:
+    """The copies that planned() takes of docs, range-sorted by training position: all columns, and _turn, _copy and _position.
 
     A row meets its plan by id, source and size; rows that share all three take the plans in turn, in order of their text. Plans are
     broadcast up to MOST_BROADCAST rows and shuffled beyond.
     """
-    plan = mix(docs, id_col, text, source).where("copies > 0").select("doc_id", F.col("source").alias("_s"), F.col("size").alias("_z"), "copies", "at", "source_size", "target", "rank")
-    same = Window.partitionBy("doc_id", "_s", "_z")
-    plan = plan.withColumn("_turn", F.row_number().over(same.orderBy("at"))).withColumnRenamed("doc_id", "_i")
-    plan = materialize(plan, "mix-plan")
+    plan = every.where("copies > 0").select(F.col("doc_id").alias("_i"), F.col("source").alias("_s"), F.col("size").alias("_z"), "copies", "at", "source_size", "target", "rank", F.col("turn").alias("_turn"))
     small = plan.count() <= MOST_BROADCAST
     keys = docs.select(F.col(id_col).alias("_i"), F.col(source).alias("_s"), size_of(text).alias("_z")).groupBy("_i", "_s", "_z").agg(F.count("*").alias("k")).where("k > 1")
     keys = materialize(keys, "mix-twins")
@@ -123,12 +126,28 @@ def repeated(docs: DataFrame, id_col: str = "doc_id", text: str = "text", source
     out = single.unionByName(several).join(chosen, meets(chosen) & (F.col("_my_turn") == F.col("_turn")))
     out = out.withColumn("_copy", F.explode(F.sequence(F.lit(0), F.col("copies") - 1)))
     out = out.withColumn("_position", position(F.col("at") + F.col("_copy") * F.col("source_size"), F.col("target"), F.col("rank")))
-    return out.orderBy("_position", id_col, "_copy").select(*(docs[c] for c in docs.columns))
+    return out.orderBy("_position", id_col, "_copy").select(*(docs[c] for c in docs.columns), "_turn", "_copy", "_position")
+
+
+def repeated(docs: DataFrame, id_col: str = "doc_id", text: str = "text", source: str = "source") -> DataFrame:
+    """The rows of docs as often as mix() takes them, range-sorted by training position, all columns kept."""
+    return stream(docs, planned(docs, id_col, text, source), id_col, text, source).select(*docs.columns)
+
+
+def taken_from(mixed: DataFrame, every: DataFrame) -> DataFrame:
+    """Rows of planned() with taken and position as the written stream has them: the words of its texts, the time of its first copy."""
+    n = mixed.select(F.col("doc_id").alias("_i"), F.col("source").alias("_s"), size_of("text").alias("_z"), F.col("_turn").alias("_t"), "_position")
+    n = n.groupBy("_i", "_s", "_z", "_t").agg(F.sum("_z").alias("taken"), F.min("_position").alias("position"))
+    same = F.col("doc_id").eqNullSafe(F.col("_i")) & F.col("source").eqNullSafe(F.col("_s")) & (F.col("size") == F.col("_z")) & (F.col("turn") == F.col("_t"))
+    out = every.drop("taken", "position").join(n, same, "left")
+    return out.select("doc_id", "size", "source_size", "target", F.coalesce("taken", F.lit(0)).cast("long").alias("taken"), F.round("position", 9).alias("position"))
 
 
 def query(spark, sf_dir: str) -> DataFrame:
-    """op5: all documents with their targets and taken words."""
-    return mix(spark.read.parquet(f"{sf_dir}/documents.parquet")).select("doc_id", "size", "source_size", "target", "taken", F.round("position", 9).alias("position"))
+    """op5: all documents with their targets and the words that the mix, written in training order and read back, has of them."""
+    docs = spark.read.parquet(f"{sf_dir}/documents.parquet").select("doc_id", "source", "text")
+    every = planned(docs)
+    return taken_from(materialize(stream(docs, every), "mixed"), every)
 
 
 SQL = r"""
