@@ -185,6 +185,14 @@ class Tokens:
         return out
 
 
+def _folded(p: np.ndarray, join) -> np.ndarray:
+    """join over the children of every row, one after the other, as a column."""
+    out = join(p[:, 0], p[:, 1])
+    for k in range(2, BRANCH):
+        join(out, p[:, k], out=out)
+    return out[:, None]
+
+
 def forward(t: Tokens, m: Model):
     """Slices of the tokens' choices: (token, child, rows of each kind of feature, probabilities of all children)."""
     shift = np.uint64(64 - m.bits)
@@ -199,9 +207,10 @@ def forward(t: Tokens, m: Model):
         p = np.take(m.tree.bias, node, axis=0)
         for weights, r in zip(m.weights, rows):
             p += np.take(weights, r, axis=0)
-        p -= p.max(1, keepdims=True)
+        # children are folded column by column: a reduction over so short an axis costs several times as much
+        p -= _folded(p, np.maximum)
         np.exp(p, out=p)
-        p /= p.sum(1, keepdims=True)
+        p /= _folded(p, np.add)
         yield token, child, rows, p
 
 
