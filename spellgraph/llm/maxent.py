@@ -37,8 +37,9 @@ RATE, PRIOR, MOST_STEP, CURVE = 0.2, 2.0, 2.0, (BRANCH - 1) / BRANCH**2
 BROADCAST_WORDS, LEAST_COUNT = 200_000, 2
 #: Bytes of text that are cut into tokens at once.
 PIECE = 1 << 18
-#: Tokens that one numpy step holds, and those whose gradient is summed at once.
-SLICE, SUMMED = 1 << 13, 1 << 16
+#: Tokens that one numpy step holds, and a quarter of the choices whose gradient is summed in single precision on its own (below 2^24,
+#: so that counts are exact).
+SLICE, SUMMED = 1 << 13, 1 << 18
 #: Score of a child that a node doesn't have.
 ABSENT = np.float32(-1e4)
 
@@ -227,29 +228,31 @@ class Sums:
     """Sums of gradients and counts by row: the first BRANCH columns of table, and the last."""
 
     def __init__(self, m: Model):
-        self.table = np.zeros((KINDS, 1 << m.bits, BRANCH + 1), np.float32)
-        self.held: list = []
+        rows = 1 << m.bits
+        self.table = np.zeros((KINDS, rows, BRANCH + 1), np.float32)
+        # sums since the last flush; two children are a complex number, so that a row is looked up half as often
+        self.pairs, self.counts = np.zeros((KINDS, rows, BRANCH // 2), np.complex64), np.zeros((KINDS, rows), np.float32)
         self.size = 0
 
     def add(self, child: np.ndarray, rows: list[np.ndarray], p: np.ndarray) -> None:
         np.negative(p, out=p)
         p[np.arange(len(p)), child] += 1
-        self.held.append((rows, p))
+        both, one = p.view(np.complex64), np.ones(len(p), np.float32)
+        for pairs, counts, r in zip(self.pairs, self.counts, rows):
+            for j in range(BRANCH // 2):
+                np.add.at(pairs[:, j], r, both[:, j])
+            np.add.at(counts, r, one)
         self.size += len(p)
         if self.size >= SUMMED * 4:
             self.flush()
 
     def flush(self) -> None:
-        if not self.held:
-            return
-        g = np.concatenate([p for _, p in self.held]).ravel()
-        cells = np.arange(BRANCH)
-        for k in range(KINDS):
-            r = np.concatenate([rows[k] for rows, _ in self.held])
-            n = len(self.table[k])
-            self.table[k, :, :BRANCH] += np.bincount(((r * BRANCH)[:, None] + cells).ravel(), g, n * BRANCH).reshape(n, BRANCH)
-            self.table[k, :, BRANCH] += np.bincount(r, minlength=n)
-        self.held, self.size = [], 0
+        for j in range(BRANCH // 2):
+            self.table[..., 2 * j] += self.pairs[..., j].real
+            self.table[..., 2 * j + 1] += self.pairs[..., j].imag
+        self.table[..., BRANCH] += self.counts
+        self.pairs[:], self.counts[:] = 0, 0
+        self.size = 0
 
 
 def gradient(docs: DataFrame, m: Model) -> np.ndarray:
