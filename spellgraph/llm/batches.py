@@ -2,7 +2,11 @@
 
 from __future__ import annotations
 
-from collections.abc import Iterator
+import ctypes
+import gc
+import sys
+import threading
+from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -16,6 +20,51 @@ ODD = np.uint64(_ODD)
 _powers: dict[str, np.ndarray] = {"up": np.ones(1, np.uint64), "down": np.ones(1, np.uint64)}
 
 
+#: Seconds without a task after which a Python worker gives back what it keeps between tasks.
+IDLE_SECONDS = 2.0
+_timer: threading.Timer | None = None
+
+
+def give_back() -> None:
+    """Returns freed memory of Arrow and of the allocator to the system."""
+    gc.collect()
+    pa.default_memory_pool().release_unused()
+    try:
+        ctypes.CDLL(None).malloc_trim(0)
+    except (AttributeError, OSError):  # not this allocator
+        pass
+
+
+def _rest() -> None:
+    _powers.update(up=np.ones(1, np.uint64), down=np.ones(1, np.uint64))
+    tokens = sys.modules.get("spellgraph.llm.tokens")
+    if tokens is not None:
+        tokens._encoders.clear()
+    give_back()
+
+
+def _rested(run: Callable, stream: Iterator) -> Iterator:
+    global _timer
+    if _timer is not None:
+        _timer.cancel()
+    try:
+        yield from run(stream)
+    finally:
+        _timer = threading.Timer(IDLE_SECONDS, _rest)
+        _timer.daemon = True
+        _timer.start()
+
+
+def resting(run: Callable) -> Callable:
+    """run over a stream of batches; once it has ended and no other has begun for IDLE_SECONDS, the worker drops its tables (the next
+    task makes them again) and returns the memory."""
+
+    def rests(stream):
+        yield from _rested(run, stream)  # a function of this module, so that the worker's tasks share one timer
+
+    return rests
+
+
 def pieces(batch: pa.RecordBatch, text: str = "text", step: int = STEP_BYTES) -> Iterator[tuple[pa.RecordBatch, list]]:
     """Slices of the batch with their texts as Python strings (None stays None)."""
     column = batch.column(text)
@@ -31,13 +80,15 @@ def pieces(batch: pa.RecordBatch, text: str = "text", step: int = STEP_BYTES) ->
 
 def powers(n: int) -> tuple[np.ndarray, np.ndarray]:
     """The first n powers of a fixed odd number modulo 2**64, and of its inverse."""
-    if len(_powers["up"]) < n:
+    up, down = _powers["up"], _powers["down"]  # a resting worker may drop them at any time
+    if min(len(up), len(down)) < n:
         size = max(n, STEP_BYTES * 2)
         for key, base in (("up", _ODD), ("down", pow(_ODD, -1, 1 << 64))):
             a = np.full(size, base, np.uint64)
             a[0] = 1
-            _powers[key] = np.multiply.accumulate(a)
-    return _powers["up"][:n], _powers["down"][:n]
+            a = _powers[key] = np.multiply.accumulate(a)
+            up, down = (a, down) if key == "up" else (up, a)
+    return up[:n], down[:n]
 
 
 def mix(x: np.ndarray) -> np.ndarray:

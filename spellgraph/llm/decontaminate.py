@@ -160,7 +160,7 @@ def decontaminate(docs: DataFrame, benchmark: DataFrame, text: str = "text", win
                 yield pa.RecordBatch.from_arrays([*part.columns, *(pa.array(c, t) for c, (_, t, _) in zip(columns, FIELDS))], [*part.schema.names, *(f for f, _, _ in FIELDS)])
 
     schema = ", ".join([*(f"`{f.name}` {f.dataType.simpleString()}" for f in docs.schema.fields), *(f"{n} {s}" for n, _, s in FIELDS)])
-    return docs.mapInArrow(run, schema)
+    return docs.mapInArrow(B.resting(run), schema)
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -68,7 +68,7 @@ def _map_sets(docs: DataFrame, n: int, row, schema: str, fields: list[tuple[str,
                 columns = list(zip(*rows)) if rows else [[] for _ in fields]
                 yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, (_, t) in zip(columns, fields)], [f for f, _ in fields])
 
-    return docs.mapInArrow(run, schema)
+    return docs.mapInArrow(B.resting(run), schema)
 
 
 def frequent(docs: DataFrame, n: int) -> np.ndarray:
@@ -121,7 +121,7 @@ def near_enough(pairs: DataFrame, found: DataFrame, percent: int) -> DataFrame:
                 keep.append(ok)
             yield batch.select(["a", "b"]).filter(pa.array(keep, pa.bool_()))
 
-    return both.select("a", "b", "x", "y").mapInArrow(run, "a long, b long")
+    return both.select("a", "b", "x", "y").mapInArrow(B.resting(run), "a long, b long")
 
 
 def verified(edges: DataFrame, docs: DataFrame, n: int, percent: int) -> DataFrame:
@@ -163,8 +163,8 @@ def verified(edges: DataFrame, docs: DataFrame, n: int, percent: int) -> DataFra
                         break
             yield pa.RecordBatch.from_arrays([pa.array([x for x, _ in out], pa.int64()), pa.array([y for _, y in out], pa.int64())], ["a", "b"])
 
-    rows = docs.join(wanted, "doc_id").mapInArrow(sets, "a long, salt int, other boolean, b long, s binary")
-    links = rows.repartition("a", "salt").sortWithinPartitions("a", "salt", "other").mapInArrow(compare, "a long, b long")
+    rows = docs.join(wanted, "doc_id").mapInArrow(B.resting(sets), "a long, salt int, other boolean, b long, s binary")
+    links = rows.repartition("a", "salt").sortWithinPartitions("a", "salt", "other").mapInArrow(B.resting(compare), "a long, b long")
     found = materialize(links.distinct(), "links")
     delete(docs.sparkSession, edges)
     delete(docs.sparkSession, roles)
@@ -236,7 +236,7 @@ def candidates(found: DataFrame, known: DataFrame, percent: int) -> DataFrame:
                 at = np.arange(k.sum()) - np.repeat(np.cumsum(k) - k, k)
                 yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(tokens)), pa.array(each("doc_id")), pa.array(each("component")), pa.array(each("n")), pa.array(at.astype(np.int32))], ["token", "doc_id", "component", "n", "pos"])
 
-    entries = classes.mapInArrow(spread, "token long, doc_id long, component long, n int, pos int")
+    entries = classes.mapInArrow(B.resting(spread), "token long, doc_id long, component long, n int, pos int")
 
     def meet(stream):
         names, held = ["token", "n", "pos", "component", "doc_id"], None
@@ -252,7 +252,7 @@ def candidates(found: DataFrame, known: DataFrame, percent: int) -> DataFrame:
             pairs = list_pairs(*held, percent)
             yield pa.RecordBatch.from_arrays([pa.array(pairs[:, 0]), pa.array(pairs[:, 1])], ["a", "b"])
 
-    return entries.repartition("token").sortWithinPartitions("token").mapInArrow(meet, "a long, b long").distinct()
+    return entries.repartition("token").sortWithinPartitions("token").mapInArrow(B.resting(meet), "a long, b long").distinct()
 
 
 def near_components(docs: DataFrame, n: int = 5, percent: int = 80, id_col: str = "doc_id", text: str = "text") -> DataFrame:
@@ -370,9 +370,9 @@ def near_links(docs: DataFrame, n: int = 5, percent: int = 80, id_col: str = "do
             yield batch_of(out)
         yield batch_of(pairs_of(cell, *key[1:]) if key else [])
 
-    cells = d.join(wanted, "doc_id").select("text", "roles").mapInArrow(sets, "component long, low int, high int, block int, digest binary, s binary")
+    cells = d.join(wanted, "doc_id").select("text", "roles").mapInArrow(B.resting(sets), "component long, low int, high int, block int, digest binary, s binary")
     cells = cells.repartition("component", "low", "high").sortWithinPartitions("component", "low", "high")
-    pairs = materialize(cells.mapInArrow(compare, "x binary, y binary, n_shared long"), "linked-sets")
+    pairs = materialize(cells.mapInArrow(B.resting(compare), "x binary, y binary, n_shared long"), "linked-sets")
 
     several = members.groupBy("doc_id").agg(F.count("*").alias("k")).where("k > 1").select("doc_id")
     several = materialize(several, "several-sets")

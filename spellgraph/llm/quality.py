@@ -79,7 +79,7 @@ def vocabulary_of(docs: DataFrame) -> dict[str, int]:
                 seen.update((t.as_py() or "").split())
             yield pa.RecordBatch.from_arrays([pa.array(list(seen), pa.string()), pa.array(list(seen.values()), pa.int64())], ["word", "n"])
 
-    counts = docs.select("text").mapInArrow(count, "word string, n long").groupBy("word").agg(F.sum("n").alias("n")).where("n > 1")
+    counts = docs.select("text").mapInArrow(B.resting(count), "word string, n long").groupBy("word").agg(F.sum("n").alias("n")).where("n > 1")
     return {r.word: FIRST_WORD + k for k, r in enumerate(counts.orderBy(F.desc("n"), "word").limit(VOCABULARY).toLocalIterator())}
 
 
@@ -96,7 +96,7 @@ def trigram_counts(docs: DataFrame, vocabulary: dict[str, int]) -> DataFrame:
                 yield pa.RecordBatch.from_arrays([pa.array(keys), pa.array(n)], ["k", "c"])
 
     mask = (1 << BITS) - 1
-    sums = docs.select("text").mapInArrow(count, "k long, c long").groupBy("k").agg(F.sum("c").alias("c"))
+    sums = docs.select("text").mapInArrow(B.resting(count), "k long, c long").groupBy("k").agg(F.sum("c").alias("c"))
     return sums.select(F.shiftright("k", 2 * BITS).alias("u"), F.shiftright("k", BITS).bitwiseAND(F.lit(mask)).alias("v"), F.col("k").bitwiseAND(F.lit(mask)).alias("w"), "c")
 
 
@@ -134,9 +134,13 @@ class Model:
 
 def _table(df: DataFrame, key, value: str) -> tuple[np.ndarray, np.ndarray]:
     t = df.select(key.alias("k"), F.col(value).cast("double").alias("x")).toArrow()
-    k, x = t.column("k").to_numpy(), t.column("x").to_numpy()
+    k, x = t.column("k").to_numpy(), np.log(t.column("x").to_numpy()).astype(np.float32)
+    del t
     order = np.argsort(k)
-    return k[order], np.log(x[order]).astype(np.float32)
+    k, x = k[order], x[order]
+    del order
+    B.give_back()  # the driver holds the tables of one shard, not what they were made from
+    return k, x
 
 
 def fit(docs: DataFrame):
@@ -162,6 +166,8 @@ def fit(docs: DataFrame):
         mine = (F.col("v") * 31 + F.col("w")) % n == s
         shard = {"p3": _table(p3.where(mine), triple, "p"), "p2": _table(p2.where(mine), pair("v", "w"), "p"), "g3": _table(c3, pair("u", "v"), "g"), "g2": _table(c2, F.col("v"), "g")}
         held.append(spark.sparkContext.broadcast(pickle.dumps(shard, 5)))
+        del shard
+        B.give_back()
     return Model(vocabulary, unigram, n), held
 
 
@@ -210,7 +216,7 @@ def score(docs: DataFrame, model: Model, held: list, keep: list[str]) -> DataFra
                     yield pa.RecordBatch.from_arrays([*(part.column(c) for c in names), pa.array(n), pa.array(lp)], [*names, "n_tokens", "log_prob"])
 
         fields = [f for f in out.schema.fields if f.name not in ("n_tokens", "log_prob") and (s < len(held) - 1 or f.name in keep)]
-        out = out.mapInArrow(run, ", ".join([*(f"`{f.name}` {f.dataType.simpleString()}" for f in fields), "n_tokens long", "log_prob double"]))
+        out = out.mapInArrow(B.resting(run), ", ".join([*(f"`{f.name}` {f.dataType.simpleString()}" for f in fields), "n_tokens long", "log_prob double"]))
     return out
 
 

@@ -285,9 +285,10 @@ _encoders: dict[str, PieceEncoder] = {}
 
 def encoder(file: str) -> PieceEncoder:
     """One encoder for each worker process and file."""
-    if file not in _encoders:
-        _encoders[file] = PieceEncoder(file)
-    return _encoders[file]
+    found = _encoders.get(file)  # a resting worker may drop it at any time
+    if found is None:
+        found = _encoders[file] = PieceEncoder(file)
+    return found
 
 
 SEGMENT = "shard int, first_id long, doc_ids array<long>, lengths array<int>, payload binary"
@@ -331,7 +332,7 @@ def write(docs: DataFrame, path: str, tokenizer: str, id_col: str = "doc_id", te
     own = {f"_o{k}": c for k, c in enumerate(order or [F.col(id_col).cast("long")])}
     rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text).alias("text"), *(c.alias(k) for k, c in own.items()))
     rows = rows.repartitionByRange(*own).sortWithinPartitions(*own, "text").select("doc_id", "text")
-    rows.mapInArrow(run, SEGMENT).write.option("compression", "none").parquet(path)
+    rows.mapInArrow(B.resting(run), SEGMENT).write.option("compression", "none").parquet(path)
 
 
 def read(spark: SparkSession, path: str) -> DataFrame:
@@ -353,7 +354,7 @@ def read(spark: SparkSession, path: str) -> DataFrame:
                 crc = [zlib.crc32(raw[4 * s : 4 * (s + k)]) for s, k in zip(starts.tolist(), n.tolist())]
                 yield pa.RecordBatch.from_arrays([ids.values, pa.array(np.full(len(n), shard.as_py(), np.int32)), pa.array(starts + first.as_py()), pa.array(n), pa.array(crc, pa.int64())], ["doc_id", "shard", "in_shard", "n_tokens", "ids_crc32"])
 
-    found = files.mapInArrow(run, "doc_id long, shard int, in_shard long, n_tokens long, ids_crc32 long")
+    found = files.mapInArrow(B.resting(run), "doc_id long, shard int, in_shard long, n_tokens long, ids_crc32 long")
     return found.join(F.broadcast(offsets), "shard").select("doc_id", (F.col("before") + F.col("in_shard")).alias("start"), "n_tokens", "ids_crc32")
 
 
